@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from curvemesh.llm import bpe, decontaminate, langid, lsh_forest, simhash, token_rollup, warc
+from curvemesh.llm import bpe, decontaminate, langid, lsh_forest, quality_lm, simhash, token_rollup, toxicity, warc
 from curvemesh.llm.common import Scratch
 
 #: Path of the public vocabulary; any file of this form serves.
@@ -38,6 +38,13 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", langid.held_out().alias("held_out"), "lang_pred", "score")
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of every document, learned from the labels that aren't held out."""
+    away = langid.held_out(folds=3, fold=1)
+    found = toxicity.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").filter(~away))
+    return found.select("doc_id", away.alias("held_out"), "score", "predicted", "n_words", "log_ratio")
+
+
 def op5_prefix_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ten nearest of every vector whose id is divisible by 100."""
     rows = table(spark, sf_dir, "embeddings")
@@ -89,13 +96,21 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op10_quality_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Perplexity, threshold and verdict of every document; trusted text has quality 1."""
+    trusted = table(spark, sf_dir, "labels").filter("quality = 1")
+    return quality_lm.perplexities(table(spark, sf_dir, "documents"), trusted)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_language_id": op2_language_id,
+    "op4_toxicity": op4_toxicity,
     "op5_prefix_forest": op5_prefix_forest,
     "op6_warc": op6_warc,
     "op7_token_rollup": op7_token_rollup,
     "op8_simhash": op8_simhash,
     "op9_decontaminate": op9_decontaminate,
+    "op10_quality_perplexity": op10_quality_perplexity,
 }
 ORACLES: dict[str, str] = {"op6_warc": OP6_SQL, "op7_token_rollup": OP7_SQL}
