@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from curvemesh.llm import bpe, decontaminate, langid, lsh_forest, quality_lm, simhash, token_rollup, toxicity, warc
+from curvemesh.llm import bpe, decontaminate, langid, line_dedup, lsh_forest, quality_lm, simhash, token_rollup, toxicity, warc
 from curvemesh.llm.common import Scratch
 
 #: Path of the public vocabulary; any file of this form serves.
@@ -38,6 +38,42 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", langid.held_out().alias("held_out"), "lang_pred", "score")
 
 
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines and removed lines of every document."""
+    docs = table(spark, sf_dir, "documents")
+    gone = line_dedup.removed_lines(docs).select(F.col("doc_id").alias("gone_id"), "removed")
+    sizes = docs.select("doc_id", F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).cast("bigint").alias("n_lines"))
+    joined = sizes.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
+    return joined.select("doc_id", "n_lines", F.coalesce(F.size("removed"), F.lit(0)).cast("bigint").alias("n_removed"), F.coalesce(F.array_join("removed", ","), F.lit("")).alias("removed_lines"))
+
+
+#: All pairs of lines, thinned by the length filter and a parity signature of DuckDB's own hash.
+OP3_SQL = r"""
+with line as (
+  select doc_id, unnest(string_split(text, chr(10))) as line, generate_subscripts(string_split(text, chr(10)), 1) - 1 as l from documents where text is not null
+), word as (
+  select doc_id, l, list_sort(list_distinct(list_filter(string_split_regex(lower(line), '[	- ]+'), lambda x: x <> ''))) as s from line
+), one as (
+  select s, min((doc_id, l)) as at, len(s) as n,
+         list_reduce(list_transform(s, lambda x: cast(1 as ubigint) << cast(hash(x) % 63 as int)), lambda x, y: xor(x, y)) as sig
+  from word where len(s) > 0 group by s
+), near as (
+  select distinct b.s as s from one a join one b
+    on a.at < b.at and 5 * least(a.n, b.n) >= 4 * greatest(a.n, b.n)
+   and bit_count(xor(a.sig, b.sig)) <= a.n + b.n - 2 * ((4 * (a.n + b.n) + 8) // 9)
+  where 5 * len(list_intersect(a.s, b.s)) >= 4 * (a.n + b.n - len(list_intersect(a.s, b.s)))
+), gone as (
+  select w.doc_id, w.l from word w join one o on w.s = o.s left join near n on n.s = w.s
+  where n.s is not null or (w.doc_id, w.l) > o.at
+), by_doc as (
+  select doc_id, count(*) as n, string_agg(l, ',' order by l) as ls from (select distinct doc_id, l from gone) group by doc_id
+)
+select d.doc_id, cast(coalesce(len(string_split(text, chr(10))), 0) as bigint) as n_lines,
+       cast(coalesce(g.n, 0) as bigint) as n_removed, coalesce(g.ls, '') as removed_lines
+from documents d left join by_doc g on d.doc_id = g.doc_id
+"""
+
+
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Toxicity of every document, learned from the labels that aren't held out."""
     away = langid.held_out(folds=3, fold=1)
@@ -105,6 +141,7 @@ def op10_quality_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_language_id": op2_language_id,
+    "op3_line_dedup": op3_line_dedup,
     "op4_toxicity": op4_toxicity,
     "op5_prefix_forest": op5_prefix_forest,
     "op6_warc": op6_warc,
@@ -113,4 +150,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_decontaminate": op9_decontaminate,
     "op10_quality_perplexity": op10_quality_perplexity,
 }
-ORACLES: dict[str, str] = {"op6_warc": OP6_SQL, "op7_token_rollup": OP7_SQL}
+ORACLES: dict[str, str] = {"op3_line_dedup": OP3_SQL, "op6_warc": OP6_SQL, "op7_token_rollup": OP7_SQL}
