@@ -1,10 +1,89 @@
-"""Corpus preparation in stages, each a call of one operator on all that the stage before it kept."""
+"""Corpus preparation in five stages, each a call of one operator on all that the stage before it kept.
+
+Every stage takes ``(spark, docs, sf_dir)`` and returns a DataFrame; between stages the result is
+written as Parquet and reread. All but the last return the columns of ``documents``. Null or
+repeated ids, empty and very long texts and extra columns are handled as the operators say;
+an empty table passes through as an empty table.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from curvemesh.llm import bpe, decontaminate, langid, line_dedup, queries, simhash
+from curvemesh.llm.common import Scratch, broadcast_if
+
+#: A text whose own profile is nearer to no language than this is no prose in any of them.
+MIN_SCORE = 0.05
+BROADCAST_ROWS = 1_000_000
+
+
+def drop_ids(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """``docs`` without the rows whose id is in ``ids(gone)``; null ids match null ids."""
+    return docs.join(broadcast_if(ids, BROADCAST_ROWS), docs["doc_id"].cast("bigint").eqNullSafe(ids["gone"]), "left_anti")
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a recognised language stay; texts that are null, have no letters or fit no profile go."""
+    profiles = langid.learn_profiles(docs.filter(~langid.held_out()))
+    found = Scratch(spark, "pipeline").keep(langid.identify(docs, profiles), "languages")
+    # decided by id: rows of one id go together, if none of them is recognised
+    good = (F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= MIN_SCORE)
+    bad = found.groupBy("doc_id").agg(F.max(good.cast("int")).alias("ok")).filter("ok = 0").select(F.col("doc_id").alias("gone"))
+    return drop_ids(docs, bad)
+
+
+def line_deduplication(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Repeated lines go, and documents of which nothing but white space is left; ``n_chars`` follows the text."""
+    kept = line_dedup.deduplicate(docs)
+    if "n_chars" in kept.columns:
+        size = F.length("text").cast(kept.schema["n_chars"].dataType)
+        kept = kept.select(*[size.alias(c) if c == "n_chars" else F.col(c) for c in kept.columns])
+    return kept.filter(F.col("text").isNotNull() & F.col("text").rlike(r"[^\x20\x09-\x0D]"))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each SimHash component stays: that with the smallest id, in one row."""
+    found = Scratch(spark, "pipeline").keep(simhash.near_duplicates(docs), "components")
+    others = found.groupBy("doc_id").agg(F.min(F.when(~F.col("doc_id").eqNullSafe(F.col("component_id")), 1).otherwise(0)).alias("other"))
+    kept = drop_ids(docs, others.filter("other = 1").select(F.col("doc_id").alias("gone")))
+    # rows that repeat an id: only those few are brought together
+    again = broadcast_if(found.groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("gone")), BROADCAST_ROWS)
+    same = kept["doc_id"].cast("bigint").eqNullSafe(again["gone"])
+    return kept.join(again, same, "left_anti").unionByName(kept.join(again, same, "left_semi").dropDuplicates(["doc_id"]))
+
+
+def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a benchmark item go."""
+    hits = decontaminate.matches(docs, queries.table(spark, sf_dir, "benchmark"))
+    return drop_ids(docs, Scratch(spark, "pipeline").keep(hits.select(F.col("doc_id").alias("gone")).distinct(), "leaks"))
+
+
+def byte_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token counts and digests of what is kept, encoded and decoded."""
+    path, pattern = queries.vocabulary()
+    return bpe.encode_documents(docs, path, pattern, keep_ids=False)
+
+
+STAGES = [
+    ("language_id", language_id),
+    ("line_dedup", line_deduplication),
+    ("simhash_near_dedup", near_duplicates),
+    ("benchmark_decontamination", benchmark_decontamination),
+    ("byte_bpe", byte_bpe),
+]
+
+#: Stages score profiles, fingerprints and byte pairs, which SQL can't say.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``."""
+    scratch = Scratch(spark, "pipeline")
+    docs = queries.table(spark, sf_dir, "documents")
+    for k, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k + 1 < len(STAGES):
+            docs = scratch.keep(docs, name)
+    return docs
