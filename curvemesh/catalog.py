@@ -2,5 +2,10 @@
 
 from __future__ import annotations
 
+from curvemesh.plans import mesh_queries
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+for _module in (mesh_queries,):
+    QUERIES |= _module.QUERIES
+    ORACLES |= _module.ORACLES
