@@ -26,7 +26,7 @@ from curvemesh.llm.common import Scratch, broadcast_if
 
 SIMILARITY = (4, 5)
 BUCKETS_LOG2 = 16
-LARGE_GROUP = 32
+LARGE_GROUP = 4
 BROADCAST_ROWS = 1_000_000
 _LOWEST = -(1 << 63)
 _OTHER_SPACE = "\t\r\x0b\x0c"
@@ -35,7 +35,8 @@ _OTHER_SPACE = "\t\r\x0b\x0c"
 def split_lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """``(d, l, line)``; a null id sorts before all others."""
     rows = docs.filter(F.col(text_col).isNotNull()).select(F.coalesce(F.col(id_col).cast("bigint"), F.lit(_LOWEST)).alias("d"), F.split(F.col(text_col), "\n").alias("lines"))
-    return rows.select("d", F.posexplode("lines").alias("l", "line"))
+    # an outer explode, as the filter that Spark infers for an inner one would split every text once more
+    return rows.select("d", F.posexplode_outer("lines").alias("l", "line"))
 
 
 def words(text: Column, more: str = "") -> Column:
@@ -86,16 +87,19 @@ def passes(a: dict[str, Column], b: dict[str, Column], t: tuple[int, int]) -> Co
 
 
 def postings(docs: DataFrame, classes: str, id_col: str, text_col: str, t: tuple[int, int]) -> DataFrame:
-    """``(tok, pos, d, l, k, n, sig, mh)``: the prefix words of every line that has words."""
+    """``(tok, pos, d, l, k, n, sig, mh)``: the prefix words of every line that has words (a line without has an empty prefix)."""
     p, q = t
     table = F.expr(f"cast(split('{classes}', ',') as array<tinyint>)")
-    rank = lambda h: F.shiftleft(F.get(table, F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")).cast("bigint"), 56).bitwiseOR(h.bitwiseAND(F.lit((1 << 56) - 1)))
-    sets = split_lines(docs, id_col, text_col).select("d", "l", word_set(F.col("line")).alias("h")).filter(F.size("h") > 0)
+    rank = lambda h: F.shiftleft(F.coalesce(F.get(table, F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")), F.lit(0)).cast("bigint"), 56).bitwiseOR(h.bitwiseAND(F.lit((1 << 56) - 1)))
+    sets = split_lines(docs, id_col, text_col).select("d", "l", word_set(F.col("line")).alias("h"))
     ordered = sets.select("d", "l", F.array_min("h").alias("mh"), F.sort_array(F.transform("h", rank)).alias("s"))
     n = F.size("s")
     prefix = n - F.floor((n * p + (q - 1)) / q).cast("int") + 1
     sig = F.aggregate("s", F.lit(0).cast("bigint"), lambda acc, x: acc.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("bigint"), x.bitwiseAND(F.lit(63)).cast("int"))))
-    return ordered.select("d", "l", "mh", F.xxhash64("s").alias("k"), n.alias("n"), sig.alias("sig"), F.posexplode(F.slice("s", F.lit(1), prefix)).alias("pos", "tok"))
+    rows = ordered.select("d", "l", F.coalesce(F.col("mh").bitwiseAND(F.lit(0xFFFF)), F.lit(0)).alias("mh"), F.xxhash64("s").alias("k"), F.coalesce(n, F.lit(0)).alias("n"), F.coalesce(sig, F.lit(0)).alias("sig"), F.posexplode(F.slice("s", F.lit(1), prefix)).alias("pos", "tok"))
+    # no column may be null, or each reader of the shuffle would filter it otherwise and shuffle again; 40 bits of a
+    # word's hash are enough to meet by, as every pair is verified
+    return rows.select("d", "l", "mh", "k", "n", "sig", "pos", F.coalesce(F.col("tok").bitwiseAND(F.lit((1 << 40) - 1)), F.lit(0)).alias("tok"))
 
 
 def candidates(posted: DataFrame, t: tuple[int, int], large_group: int = LARGE_GROUP) -> DataFrame:
