@@ -104,23 +104,21 @@ def learn_profiles(docs: DataFrame, text_col: str = "text", lang_col: str = "lan
             u, inv = np.unique(g, return_inverse=True)
             return u, np.bincount(inv, weights=c).astype(np.int64)
 
+        waiting: dict[str, list[np.ndarray]] = {}
+
+        def count(lang):
+            group = waiting.pop(lang)
+            held[lang] = [merged([*held.get(lang, []), count_ngrams(np.concatenate(group), orders)])]
+
         for batch in batches:
-            by_lang: dict[str, list[np.ndarray]] = {}
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 codes = letters(text.as_py())
                 if len(codes):
-                    by_lang.setdefault(lang, []).append(codes)
-            for lang, parts in by_lang.items():
-                group, length = [], 0
-                for codes in parts:
-                    group.append(codes)
-                    length += len(codes)
-                    if length >= _CHUNK:
-                        held.setdefault(lang, []).append(count_ngrams(np.concatenate(group), orders))
-                        group, length = [], 0
-                if group:
-                    held.setdefault(lang, []).append(count_ngrams(np.concatenate(group), orders))
-                held[lang] = [merged(held[lang])]
+                    waiting.setdefault(lang, []).append(codes)
+                    if sum(map(len, waiting[lang])) >= _CHUNK or len(waiting[lang]) >= 2048:
+                        count(lang)
+        for lang in list(waiting):
+            count(lang)
         for lang, parts in held.items():
             g, c = merged(parts)
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g)), pa.array(g.astype(np.int64)), pa.array(c)], names=["lang", "gram", "n"])
