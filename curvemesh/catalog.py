@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from curvemesh.plans import mesh_queries
+from curvemesh.plans import mesh_queries, relational_queries, solver_queries, stream_queries
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-for _module in (mesh_queries,):
+for _module in (mesh_queries, relational_queries, solver_queries, stream_queries):
     QUERIES |= _module.QUERIES
     ORACLES |= _module.ORACLES

@@ -63,11 +63,9 @@ def points_cart(nx: int, ny: int, px: int, py: int, name: str = "pts", numbering
 
 
 def cross(points: str = "pts", name: str = "cross_e", g: int = 1) -> str:
-    return f"""{name} as (
-  select distinct a.part as part, b.part as halo_part, b.x, b.y from {points} a,
-    (select i - {g} as dx, j - {g} as dy from range({2 * g + 1}) r(i), range({2 * g + 1}) s(j)) o, {points} b
-  where (dx <> 0 or dy <> 0) and b.x = a.x + dx and b.y = a.y + dy and b.part <> a.part
-)"""
+    return f"""{name}_ask as (
+  select distinct part, x + i - {g} as x, y + j - {g} as y from {points}, range({2 * g + 1}) r(i), range({2 * g + 1}) s(j)
+), {name} as (select a.part, b.part as halo_part, b.x, b.y from {name}_ask a join {points} b on a.x = b.x and a.y = b.y where a.part <> b.part)"""
 
 
 def volume(points: str = "pts", edges: str = "cross_e", name: str = "vol") -> str:
