@@ -206,3 +206,19 @@ query("fn_struct_cell", "select l_orderkey, l_linenumber, l_partkey as x, l_supp
 query("fn_json_props", "select event_id, cast(json_extract(props, '$.k') as bigint) as k from events")(lambda s, sf: events(s, sf).select("event_id", F.from_json("props", "k bigint")["k"].alias("k")))
 query("fn_hash")(lambda s, sf: line(s, sf).select("l_orderkey", "l_linenumber", F.xxhash64("l_orderkey").alias("h"), F.md5(c("l_orderkey").cast("string")).alias("m")))
 query("fn_null", "select p_partkey, coalesce(nullif(p_size, 1), -1) as a, case when p_size - 1 = 0 then null else 10.0::double / (p_size - 1) end as b from part")(lambda s, sf: part(s, sf).select("p_partkey", F.coalesce(F.nullif(c("p_size"), F.lit(1)), F.lit(-1)).alias("a"), F.try_divide(F.lit(10.0), c("p_size") - 1).alias("b")))
+
+
+# ---- table functions and SQL text functions
+def _udtf(sql):
+    def run(spark, sf):
+        from curvemesh.functions import udtfs
+
+        udtfs.register(spark)
+        return spark.sql(sql)
+
+    return run
+
+
+query("udtf_curve_ranges", q.with_(q.curve(CurveSpec.of(60))) + ", b as (select k, k - row_number() over (order by k) as g from curve where x >= 7 and x < 23 and y >= 11 and y < 40) select min(k) as lo, max(k) + 1 as hi from b group by g")(_udtf("select lo, hi from curve_ranges(7, 11, 23, 40, 60)"))
+query("udtf_ring_cells", "select cast(x as int) as x, cast(y as int) as y from (select i - 2 as x, j - 2 as y from range(22) r(i), range(16) s(j)) where not (x >= 0 and x < 18 and y >= 0 and y < 12)")(_udtf("select x, y from ring_cells(18, 12, 2)"))
+query("udtf_route", "select * from (values (0, 7, 0, 0), (1, 0, 0, 0), (2, 1, 0, 0), (3, 1, 7, 0), (4, 1, 7, 1)) t(step, tx, ty, tz)")(_udtf("select step, tx, ty, tz from route(7, 0, 0, 1, 7, 1, 8, 8, 4)"))

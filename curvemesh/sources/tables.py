@@ -12,4 +12,4 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def mesh_size(sf_dir: str) -> tuple[int, int]:
     """Size of the continents mesh that goes with a data scale."""
     scale = sf_dir.rstrip("/").rsplit("/", 1)[-1]
-    return {"sf0.001": (120, 80), "sf0.1": (1800, 1200)}.get(scale, (360, 240))
+    return {"sf0.1": (1800, 1200)}.get(scale, (360, 240))
