@@ -26,7 +26,7 @@ from curvemesh.llm.common import Scratch, broadcast_if
 
 SIMILARITY = (4, 5)
 BUCKETS_LOG2 = 16
-LARGE_GROUP = 4
+LARGE_GROUP = 32
 BROADCAST_ROWS = 1_000_000
 _LOWEST = -(1 << 63)
 _OTHER_SPACE = "\t\r\x0b\x0c"
@@ -118,21 +118,22 @@ def candidates(posted: DataFrame, t: tuple[int, int], large_group: int = LARGE_G
     own = {c: F.col(c) for c in ("n", "pos", "sig")}
     led = (F.col("first.k") != F.col("k")) & passes(own, {c: F.col(f"first.{c}") for c in own}, t)
     seen = seen.select(*cols, F.col("first"), again.alias("again"), (again & ((F.col("before.d") != F.col("d")) | (F.col("before.l") != F.col("l")))).alias("copy"), (F.col("size") > large_group).alias("large"), led.alias("led"))
-    nothing = [F.lit(None).cast(c).alias(a) for a, c in (("xd", "bigint"), ("xl", "int"), ("xk", "bigint"))]
-    leader = [F.when(F.col("led"), F.col(f"first.{c}")).alias(f"x{c}") for c in ("d", "l", "k")]
+    gap = F.when(F.col("led"), F.bit_count(F.col("sig").bitwiseXOR(F.col("first.sig")))).alias("gap")
+    leader = [*[F.when(F.col("led"), F.col(f"first.{c}")).alias(f"x{c}") for c in ("d", "l", "k")], gap]
     kinds = seen.filter((F.col("copy") & (F.col("pos") == 0)) | (F.col("large") & ~F.col("again")))
     flat = kinds.select(F.when(F.col("again"), F.lit(0)).otherwise(F.lit(2)).alias("kind"), *cols, *leader)
     probe = seen.filter(~F.col("again") & ~(F.col("large") & F.col("led"))).select(*cols)
     met = meet(probe, seen.filter(~F.col("again")).select(*cols), t)
-    return flat.unionByName(met.select(F.lit(1).alias("kind"), *[F.lit(None).cast(posted.schema[c].dataType).alias(c) if c in ("tok", "n", "pos", "sig") else F.col(c) for c in cols], "xd", "xl", "xk"))
+    return flat.unionByName(met.select(F.lit(1).alias("kind"), *[F.lit(None).cast(posted.schema[c].dataType).alias(c) if c in ("tok", "n", "pos", "sig") else F.col(c) for c in cols], "xd", "xl", "xk", "gap"))
 
 
 def meet(probe: DataFrame, base: DataFrame, t: tuple[int, int]) -> DataFrame:
-    """Pairs ``(d, l, k, xd, xl, xk)`` of a probing posting and an earlier line's posting of the same word that pass the filters."""
+    """Pairs ``(d, l, k, xd, xl, xk, gap)`` of a probing posting and an earlier line's posting of the same word that pass the
+    filters; ``gap`` is a lower bound of the words in which they differ."""
     other = base.select("tok", *[F.col(c).alias(f"x{c}") for c in ("d", "l", "k", "n", "pos", "sig")]).withColumnRenamed("tok", "xtok")
     earlier = (F.col("xd") < F.col("d")) | ((F.col("xd") == F.col("d")) & (F.col("xl") < F.col("l")))
     fine = passes({c: F.col(c) for c in ("n", "pos", "sig")}, {c: F.col(f"x{c}") for c in ("n", "pos", "sig")}, t)
-    return probe.join(other, (F.col("tok") == F.col("xtok")) & earlier & (F.col("k") != F.col("xk")) & fine).select("d", "l", "k", "xd", "xl", "xk")
+    return probe.join(other, (F.col("tok") == F.col("xtok")) & earlier & (F.col("k") != F.col("xk")) & fine).select("d", "l", "k", "xd", "xl", "xk", F.bit_count(F.col("sig").bitwiseXOR(F.col("xsig"))).alias("gap"))
 
 
 def verified(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame:
@@ -145,6 +146,32 @@ def verified(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame
     return both.filter(common * q >= (F.size("ah") + F.size("bh") - common) * p).select("d", "l").distinct()
 
 
+def refined(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame:
+    """Pairs that also pass a parity signature of 256 bits, with its difference as ``gap``: few words a line travel here, whole
+    sets only for what is left."""
+    cols = ("n", *[f"q{i}" for i in range(4)])
+    a = sets.select(F.col("d").alias("ad"), F.col("l").alias("al"), *[F.col(c).alias(f"a{c}") for c in cols])
+    b = sets.select(F.col("d").alias("bd"), F.col("l").alias("bl"), *[F.col(c).alias(f"b{c}") for c in cols])
+    both = pairs.select("d", "l", "xd", "xl").join(a, (F.col("d") == F.col("ad")) & (F.col("l") == F.col("al"))).join(b, (F.col("xd") == F.col("bd")) & (F.col("xl") == F.col("bl")))
+    gap = sum((F.bit_count(F.col(f"aq{i}").bitwiseXOR(F.col(f"bq{i}"))) for i in range(4)), F.lit(0))
+    return both.filter(gap <= F.col("an") + F.col("bn") - required(F.col("an"), F.col("bn"), t) * 2).select("d", "l", "xd", "xl", gap.alias("gap"))
+
+
+def signatures(h: Column) -> list[Column]:
+    """Four longs: each word flips one of 256 bits."""
+    def flip(i: int):
+        bit = lambda x: F.call_function("shiftleft", F.lit(1).cast("bigint"), x.bitwiseAND(F.lit(63)).cast("int"))
+        return lambda acc, x: F.when(F.shiftrightunsigned(x, 6).bitwiseAND(F.lit(3)) == i, acc.bitwiseXOR(bit(x))).otherwise(acc)
+
+    return [F.aggregate(h, F.lit(0).cast("bigint"), flip(i)).alias(f"q{i}") for i in range(4)]
+
+
+def without(rows: DataFrame, lines: DataFrame) -> DataFrame:
+    """``rows`` of lines that aren't in ``lines``."""
+    gone = lines.select(F.col("d").alias("gd"), F.col("l").alias("gl"))
+    return rows.join(gone, (F.col("d") == F.col("gd")) & (F.col("l") == F.col("gl")), "left_anti")
+
+
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: tuple[int, int] = SIMILARITY, large_group: int = LARGE_GROUP, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """``(doc_id, removed)``: for each document that loses lines, their sorted numbers from 0.
 
@@ -160,16 +187,20 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     base = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     classes = rarity_classes(base, "text")
     found = scratch.keep(candidates(postings(base, classes, "doc_id", "text", similarity), similarity, large_group), "candidates")
-    pairs = scratch.keep(found.filter("kind > 0 and xk is not null").select("d", "l", "k", "xd", "xl", "xk").distinct(), "pairs")
+    pairs = scratch.keep(found.filter("kind > 0 and xk is not null").select("d", "l", "xd", "xl", "gap").distinct(), "pairs")
     wanted = scratch.keep(pairs.select("d", "l").union(pairs.select("xd", "xl")).union(found.filter("kind = 2").select("d", "l")).distinct(), "wanted")
     at = broadcast_if(wanted.select(F.col("d").alias("wd"), F.col("l").alias("wl")), broadcast_rows)
     lines = split_lines(base, "doc_id", "text").join(at, (F.col("d") == F.col("wd")) & (F.col("l") == F.col("wl")), "left_semi")
-    sets = scratch.keep(lines.select("d", "l", word_set(F.col("line")).alias("h")).dropDuplicates(["d", "l", "h"]), "sets")
-    near = scratch.keep(verified(pairs, sets, similarity), "near")
-    gone = near.select(F.col("d").alias("gd"), F.col("l").alias("gl"))
-    left = found.filter("kind = 2 and xk is not null").join(gone, (F.col("d") == F.col("gd")) & (F.col("l") == F.col("gl")), "left_anti")
-    more = meet(left.select("tok", "d", "l", "k", "n", "pos", "sig"), found.filter("kind = 2"), similarity).distinct()
-    rest = verified(more, sets, similarity)
+    whole = lines.select("d", "l", word_set(F.col("line")).alias("h")).dropDuplicates(["d", "l", "h"])
+    sets = scratch.keep(whole.select("d", "l", "h", F.size("h").alias("n"), *signatures(F.col("h"))), "sets")
+    # one similar earlier line is enough, so the likeliest is verified first and the others only where it fails
+    near_pairs = scratch.keep(refined(pairs, sets, similarity), "refined")
+    best = near_pairs.groupBy("d", "l").agg(F.min(F.struct("gap", "xd", "xl")).alias("m")).select("d", "l", "m.xd", "m.xl")
+    likely = scratch.keep(verified(best, sets, similarity), "likely")
+    near = scratch.keep(likely.union(verified(without(near_pairs, likely).select("d", "l", "xd", "xl"), sets, similarity)), "near")
+    left = without(found.filter("kind = 2 and xk is not null"), near)
+    more = meet(left.select("tok", "d", "l", "k", "n", "pos", "sig"), found.filter("kind = 2"), similarity).select("d", "l", "xd", "xl").distinct()
+    rest = verified(refined(more, sets, similarity).select("d", "l", "xd", "xl"), sets, similarity)
     removed = found.filter("kind = 0").select("d", "l").union(near).union(rest)
     by_doc = removed.groupBy("d").agg(F.sort_array(F.collect_set("l")).alias("removed"))
     return by_doc.select(F.when(F.col("d") != _LOWEST, F.col("d")).alias("doc_id"), "removed")
