@@ -14,7 +14,7 @@ and has a fixed size whatever the vocabulary; any order gives the same result.
 
 Posting lists that hold a large group of similar lines are not expanded in pairs. Lines of a list
 that also agree in a min-hash form a group; where a group is large, a line is first compared with the
-group's earliest line alone, and with all others only if that one turns out not to be similar.
+group's earliest line alone, and with all others of the list, whatever their min-hash, only if that one turns out not to be similar.
 """
 
 from __future__ import annotations
@@ -106,7 +106,7 @@ def candidates(posted: DataFrame, t: tuple[int, int], large_group: int = LARGE_G
     """Rows of three kinds from one shuffle of the postings.
 
     0: a line whose word set an earlier line has; 1: a line and an earlier one that passes the
-    filters; 2: a posting of a large group, with the group's earliest line if that passes.
+    filters; 2: a posting of a word that has a line left to the leader of its large group, with that leader for such a line.
     """
     cols = ("tok", "d", "l", "k", "n", "pos", "sig")
     group = Window.partitionBy("tok", "mh")
@@ -117,12 +117,14 @@ def candidates(posted: DataFrame, t: tuple[int, int], large_group: int = LARGE_G
     again = F.coalesce(F.col("before.k") == F.col("k"), F.lit(False))
     own = {c: F.col(c) for c in ("n", "pos", "sig")}
     led = (F.col("first.k") != F.col("k")) & passes(own, {c: F.col(f"first.{c}") for c in own}, t)
-    seen = seen.select(*cols, F.col("first"), again.alias("again"), (again & ((F.col("before.d") != F.col("d")) | (F.col("before.l") != F.col("l")))).alias("copy"), (F.col("size") > large_group).alias("large"), led.alias("led"))
+    # a line whose leader fails must meet the earlier lines of any min-hash, so the whole list is kept then
+    seen = seen.select(*cols, F.col("first"), again.alias("again"), (again & ((F.col("before.d") != F.col("d")) | (F.col("before.l") != F.col("l")))).alias("copy"), ((F.col("size") > large_group) & ~again & led).alias("led"))
+    seen = seen.select("*", F.max("led").over(Window.partitionBy("tok")).alias("wide"))
     gap = F.when(F.col("led"), F.bit_count(F.col("sig").bitwiseXOR(F.col("first.sig")))).alias("gap")
     leader = [*[F.when(F.col("led"), F.col(f"first.{c}")).alias(f"x{c}") for c in ("d", "l", "k")], gap]
-    kinds = seen.filter((F.col("copy") & (F.col("pos") == 0)) | (F.col("large") & ~F.col("again")))
+    kinds = seen.filter((F.col("copy") & (F.col("pos") == 0)) | (F.col("wide") & ~F.col("again")))
     flat = kinds.select(F.when(F.col("again"), F.lit(0)).otherwise(F.lit(2)).alias("kind"), *cols, *leader)
-    probe = seen.filter(~F.col("again") & ~(F.col("large") & F.col("led"))).select(*cols)
+    probe = seen.filter(~F.col("again") & ~F.col("led")).select(*cols)
     met = meet(probe, seen.filter(~F.col("again")).select(*cols), t)
     return flat.unionByName(met.select(F.lit(1).alias("kind"), *[F.lit(None).cast(posted.schema[c].dataType).alias(c) if c in ("tok", "n", "pos", "sig") else F.col(c) for c in cols], "xd", "xl", "xk", "gap"))
 
@@ -172,6 +174,19 @@ def without(rows: DataFrame, lines: DataFrame) -> DataFrame:
     return rows.join(gone, (F.col("d") == F.col("gd")) & (F.col("l") == F.col("gl")), "left_anti")
 
 
+def ends(pairs: DataFrame) -> DataFrame:
+    """``(d, l)`` of the lines of pairs, each once."""
+    return pairs.select("d", "l").union(pairs.select("xd", "xl")).distinct()
+
+
+def sets_of(docs: DataFrame, wanted: DataFrame, broadcast_rows: int) -> DataFrame:
+    """``(d, l, h, n, q0, ...)``: word sets of the wanted lines, with their sizes and signatures."""
+    at = broadcast_if(wanted.select(F.col("d").alias("wd"), F.col("l").alias("wl")), broadcast_rows)
+    lines = split_lines(docs, "doc_id", "text").join(at, (F.col("d") == F.col("wd")) & (F.col("l") == F.col("wl")), "left_semi")
+    whole = lines.select("d", "l", word_set(F.col("line")).alias("h")).dropDuplicates(["d", "l", "h"])
+    return whole.select("d", "l", "h", F.size("h").alias("n"), *signatures(F.col("h")))
+
+
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: tuple[int, int] = SIMILARITY, large_group: int = LARGE_GROUP, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """``(doc_id, removed)``: for each document that loses lines, their sorted numbers from 0.
 
@@ -188,18 +203,18 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     classes = rarity_classes(base, "text")
     found = scratch.keep(candidates(postings(base, classes, "doc_id", "text", similarity), similarity, large_group), "candidates")
     pairs = scratch.keep(found.filter("kind > 0 and xk is not null").select("d", "l", "xd", "xl", "gap").distinct(), "pairs")
-    wanted = scratch.keep(pairs.select("d", "l").union(pairs.select("xd", "xl")).union(found.filter("kind = 2").select("d", "l")).distinct(), "wanted")
-    at = broadcast_if(wanted.select(F.col("d").alias("wd"), F.col("l").alias("wl")), broadcast_rows)
-    lines = split_lines(base, "doc_id", "text").join(at, (F.col("d") == F.col("wd")) & (F.col("l") == F.col("wl")), "left_semi")
-    whole = lines.select("d", "l", word_set(F.col("line")).alias("h")).dropDuplicates(["d", "l", "h"])
-    sets = scratch.keep(whole.select("d", "l", "h", F.size("h").alias("n"), *signatures(F.col("h"))), "sets")
+    wanted = scratch.keep(ends(pairs), "wanted")
+    sets = scratch.keep(sets_of(base, wanted, broadcast_rows), "sets")
     # one similar earlier line is enough, so the likeliest is verified first and the others only where it fails
     near_pairs = scratch.keep(refined(pairs, sets, similarity), "refined")
     best = near_pairs.groupBy("d", "l").agg(F.min(F.struct("gap", "xd", "xl")).alias("m")).select("d", "l", "m.xd", "m.xl")
     likely = scratch.keep(verified(best, sets, similarity), "likely")
     near = scratch.keep(likely.union(verified(without(near_pairs, likely).select("d", "l", "xd", "xl"), sets, similarity)), "near")
     left = without(found.filter("kind = 2 and xk is not null"), near)
-    more = meet(left.select("tok", "d", "l", "k", "n", "pos", "sig"), found.filter("kind = 2"), similarity).select("d", "l", "xd", "xl").distinct()
+    more = scratch.keep(meet(left.select("tok", "d", "l", "k", "n", "pos", "sig"), found.filter("kind = 2"), similarity).select("d", "l", "xd", "xl").distinct(), "more")
+    unread = scratch.keep(without(ends(more), wanted), "unread")
+    if not unread.isEmpty():
+        sets = sets.union(scratch.keep(sets_of(base, unread, broadcast_rows), "sets"))
     rest = verified(refined(more, sets, similarity).select("d", "l", "xd", "xl"), sets, similarity)
     removed = found.filter("kind = 0").select("d", "l").union(near).union(rest)
     by_doc = removed.groupBy("d").agg(F.sort_array(F.collect_set("l")).alias("removed"))

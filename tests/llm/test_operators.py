@@ -108,6 +108,29 @@ def test_line_dedup_equals_brute_force(spark, docs, large_group):
     assert line_dedup.removed_lines(docs.filter("false")).count() == 0
 
 
+def test_line_dedup_behind_a_false_leader(spark):
+    """A line passes the filters against its group's leader, isn't similar to it, and its similar earlier line has another min-hash."""
+    rng = random.Random(9)
+    signed = lambda w: (xxhash.xxh64_intdigest(w, seed=42) + (1 << 63)) % (1 << 64)
+    pool = sorted((f"common{i}" for i in range(400)), key=signed)[100:]
+    leader = sorted((f"family{i}" for i in range(100)), key=signed)
+    assert signed(leader[0]) < signed(pool[0])
+
+    def far():
+        return [leader[0], *rng.sample(leader[1:], 86), *rng.sample(pool, 13)]
+
+    rows = [(0, " ".join(pool * 200)), (1, " ".join(leader))]
+    rows += [(2 + i, " ".join(far())) for i in range(40)]
+    for i in range(20):
+        line = far()
+        other = [pool[rng.randrange(len(pool))] if w == leader[0] else w for w in line]
+        rows += [(100 + 2 * i, " ".join(other)), (101 + 2 * i, " ".join(line))]
+    want = brute_lines(rows)
+    assert {(101 + 2 * i, 0) for i in range(20)} <= want
+    found = line_dedup.removed_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert {(r.doc_id, k) for r in found for k in r.removed} == want
+
+
 def test_toxicity(spark, docs):
     rng = random.Random(1)
     bad = ["vile", "scumword", "hateword"]
