@@ -9,20 +9,27 @@ from curvemesh.functions.curves import with_curve_key
 from curvemesh.operators.components import smallest_reachable
 from curvemesh.operators.grid import idiv
 from curvemesh.scratch import cut
-from curvemesh.spec import CurveSpec, GridSpec
+from curvemesh.spec import CurveSpec, GridSpec, fitting_side
 
 BUCKETS = 1024
 
 
+def covering_side(points: DataFrame, least: int, x: str = "x", y: str = "y") -> int:
+    """``least``, or the smallest side of a curve that covers all coordinates if those reach beyond it."""
+    top = points.agg(F.max(F.greatest(x, y)).alias("top")).first().top
+    return least if top is None or top < least else fitting_side(int(top) + 1)
+
+
 def curve_rank(blocks: DataFrame, curve: CurveSpec, weight: str | None = None, buckets: int = BUCKETS) -> DataFrame:
     """Adds ``curve_key``, ``rank`` (dense from 0), ``n_total`` and, with ``weight``, ``before`` and ``w_total`` (running and whole weight).
 
     Two levels: counts of key buckets are summed to prefixes (at most ``buckets`` rows, broadcast), and
-    a window numbers the blocks inside each bucket. No window spans all blocks.
+    a window numbers the blocks inside each bucket. No window spans all blocks. A block outside the curve's square is an error.
     """
     w = F.col(weight) if weight else F.lit(0)
     width = max(1, -(-curve.side * curve.side // buckets))
-    keyed = with_curve_key(blocks, curve, "block_x", "block_y").withColumn("__bucket", idiv(F.col("curve_key"), width))
+    outside = F.raise_error(F.concat(F.lit(f"block outside the curve of side {curve.side}: "), F.coalesce(F.col("block_x").cast("string"), F.lit("null")), F.lit(", "), F.coalesce(F.col("block_y").cast("string"), F.lit("null"))))
+    keyed = with_curve_key(blocks, curve, "block_x", "block_y").withColumn("curve_key", F.coalesce("curve_key", outside.cast("bigint"))).withColumn("__bucket", idiv(F.col("curve_key"), width))
     sums = keyed.groupBy("__bucket").agg(F.count("*").alias("n"), F.sum(w).alias("w"))
     run = Window.orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
     whole = Window.partitionBy()

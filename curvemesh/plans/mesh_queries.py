@@ -535,7 +535,8 @@ query("task_balance")(lambda s, sf: sfc_points(s, sf, 18, 12, p=16).repartition(
 
 
 def _balance(points: DataFrame, side: int, parts: int = 16) -> DataFrame:
-    """LB of weights: equal-weight cuts along the curve, and hashing by cell, for a mesh that fits a square of ``side``."""
+    """LB of weights: equal-weight cuts along the curve, and hashing by cell. A mesh beyond the square of ``side`` gets a larger one."""
+    side = partition.covering_side(points, side)
     ranked = partition.curve_rank(points.select(F.col("x").alias("block_x"), F.col("y").alias("block_y"), F.col("weight").alias("n_active")), CurveSpec.of(side), "n_active")
     a = partition.cut_weighted(ranked, parts).groupBy("part").agg(F.sum("n_active").alias("w")).agg(F.max("w").alias("max_weight"), F.sum("w").alias("all_weight"))
     return a.select(F.lit("curve").alias("method"), "max_weight", "all_weight")

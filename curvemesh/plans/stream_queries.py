@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from curvemesh.operators import partition
+from curvemesh.plans import mesh_queries
 from curvemesh.scratch import new_path
 from curvemesh.sources.tables import table
 from curvemesh.streaming import stateful, windows
@@ -94,14 +96,18 @@ def three_files_once(spark, sf, at, out):
     stream(spark, sf).select("event_type", "event_id").writeStream.format("parquet").option("path", out).option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
 
 
+def drift_side(spark, sf):
+    return partition.covering_side(mesh_queries.QUERIES["mesh_events"](spark, sf), 720)
+
+
 @query("stream_drift")
 def stream_drift(spark, sf):
-    return windows.drift(three_files(spark, sf), 720, 8, 0.2, recut=False)
+    return windows.drift(three_files(spark, sf), drift_side(spark, sf), 8, 0.2, recut=False)
 
 
 @query("stream_recut")
 def stream_recut(spark, sf):
-    return windows.drift(three_files(spark, sf), 720, 8, 0.0, recut=True)
+    return windows.drift(three_files(spark, sf), drift_side(spark, sf), 8, 0.0, recut=True)
 
 
 @query("stream_load", "select user_id // 10 as part, count(*) as load, count(*) > 700 as over from events group by 1")

@@ -24,6 +24,17 @@ def factorize(side: int) -> tuple[int, int, int]:
     return tuple(out)
 
 
+def fitting_side(n: int) -> int:
+    """Smallest side of at least ``n`` that has only the factors 2, 3 and 5."""
+    side = max(1, n)
+    while True:
+        try:
+            factorize(side)
+            return side
+        except UnsupportedSide:
+            side += 1
+
+
 @dataclass(frozen=True)
 class CurveSpec:
     """A nested curve on ``side × side`` cells; ``factors`` are the radices, outermost first."""

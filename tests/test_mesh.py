@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from curvemesh.operators import grid, halo, measure, partition, solver, torus
-from curvemesh.plans import mesh_queries as m
+from curvemesh.plans import mesh_queries as m, stream_queries
 from curvemesh.spec import CurveSpec, GridSpec
 
 
@@ -97,3 +97,18 @@ def test_mesh_outside(spark):
     assert {(r.x, r.y) for r in grid.mesh_from(df, F.col("a"), F.col("b"), spec=spec, on_outside="clamp").collect()} == {(0, 0), (3, 3)}
     with pytest.raises(Exception):
         grid.mesh_from(df, F.col("a"), F.col("b"), spec=spec, on_outside="error").collect()
+
+
+def test_no_point_beyond_the_given_square_is_lost(spark, tmp_path):
+    cells = spark.range(3000).selectExpr("id as x", "id % 700 as y", "1L as weight")
+    row = m._balance(cells, 720).first()
+    assert row.all_weight == 3000 and row.max_weight <= 2 * 3000 // 16
+    with pytest.raises(Exception, match="outside the curve"):
+        partition.curve_rank(cells.selectExpr("x as block_x", "y as block_y"), CurveSpec.of(720)).collect()
+    assert partition.covering_side(cells, 720) == 3000 and partition.covering_side(cells, 3001) == 3001
+    assert partition.covering_side(cells.limit(0), 720) == 720
+    events = spark.range(3000).selectExpr("id as event_id", "timestamp_ntz'2024-01-02 00:00:00' as ts", "id as user_id", "'click' as event_type", "1.0D as value", "'' as payload")
+    events.write.parquet(f"{tmp_path}/events.parquet")
+    for name in ("stream_drift", "stream_recut"):
+        got = stream_queries.QUERIES[name](spark, str(tmp_path)).collect()
+        assert max(r.all_weight for r in got) == 3000
