@@ -39,3 +39,24 @@ def test_edges(spark, docs, sf):  # noqa: F811
     for _, stage in corpus_pipeline.STAGES:
         empty = stage(spark, empty, sf)
     assert empty.count() == 0
+
+
+def test_rows_without_an_own_id_are_decided_each_by_itself(spark, sf):
+    """Clean distinct texts stay where ids are null or repeated, and go where their own text is the reason."""
+    table = queries.table(spark, sf, "documents").filter("doc_id < 120").select("doc_id", "text", "lang", "n_chars")
+    item = queries.table(spark, sf, "benchmark").first().text
+    lost = F.when(F.col("doc_id") % 3 == 0, F.lit(None)).when(F.col("doc_id") % 3 == 1, F.lit(7)).otherwise(F.col("doc_id"))
+    leak = spark.createDataFrame([(1000 + 3 * k + r, f"{item} leak number {k}", "en", 0) for k in range(2) for r in (0, 1)], table.schema)
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        rows = table.unionByName(leak) if stage is corpus_pipeline.benchmark_decontamination else table
+        plain = stage(spark, rows, sf)
+        mixed = stage(spark, rows.withColumn("doc_id", lost.cast("bigint")), sf)
+        assert mixed.columns == rows.columns
+        if stage is corpus_pipeline.line_deduplication:  # another order of the rows may keep another copy of a line
+            lines = lambda df: {x for r in df.collect() for x in r.text.split("\n") if x.strip()}
+            a, b = lines(plain), lines(mixed)
+            assert len(a ^ b) <= 0.02 * len(a)
+        elif stage is corpus_pipeline.near_duplicates:
+            assert mixed.count() == plain.count()
+        else:
+            assert sorted(r.text for r in mixed.collect()) == sorted(r.text for r in plain.collect())
