@@ -1,35 +1,40 @@
 """Line deduplication by an exact set-similarity join, in DataFrame operations only.
 
-A line is the set of its words. Words are put in one global order, rarest first. Two sets of
-Jaccard similarity ``t`` or more share a word among the first ``n - ceil(t n) + 1`` of
-each, so only these prefixes are posted and joined. A pair that meets must also pass the
+A line is the set of its words. Equal lines are collapsed first: only the earliest takes part in the join, the others go. Words are
+put in one global order, rarest first. Two sets of Jaccard similarity ``t`` or more share a word among the first
+``n - ceil(t n) + 1`` of each, so only these prefixes are posted and joined. A pair that meets must also pass the
 length filter, the positional filter (enough words left behind the meeting place) and a parity
 signature (each differing word flips one of 64 bits, so more differing bits than differing words
 allowed rule a pair out). What passes is verified on the whole sets.
 
 A line goes if any earlier line, by document id and line number, is similar: exact or near.
 
-Frequencies of all words are counted in a fixed number of hash buckets, which is enough for an order
-and has a fixed size whatever the vocabulary; any order gives the same result.
+Frequencies of all words of all different lines are counted in a fixed number of hash buckets, which is enough for an order
+and has a fixed size whatever the vocabulary; any order gives the same result. A word that no other line has isn't posted.
 
-Posting lists that hold a large group of similar lines are not expanded in pairs. Lines of a list
-that also agree in a min-hash form a group; where a group is large, a line is first compared with the
+Posting lists that hold a large group of similar lines are not expanded in pairs. Lines of a long list
+that also agree in a min-hash form a group; beyond a group's first lines, a line is first compared with the
 group's earliest line alone, and with all others of the list, whatever their min-hash, only if that one turns out not to be similar.
+Groups are dealt by word and min-hash; the joins by word hold no window, so a list that is hot can be split.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from curvemesh.llm.common import Scratch, broadcast_if
 
 SIMILARITY = (4, 5)
-BUCKETS_LOG2 = 16
+BUCKETS_LOG2 = 20
 LARGE_GROUP = 32
 BROADCAST_ROWS = 1_000_000
 _LOWEST = -(1 << 63)
 _OTHER_SPACE = "\t\r\x0b\x0c"
+_HASH_BITS = 56
+_KEY = ("d", "l")
 
 
 def split_lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -56,17 +61,40 @@ def word_set(line: Column) -> Column:
     return F.array_remove(F.array_distinct(F.transform(words(line), lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
 
 
-def rarity_classes(docs: DataFrame, text_col: str) -> str:
-    """One class a hash bucket, as comma-separated text: the logarithm (in quarters) of how many words of all texts fall in it."""
-    word = docs.filter(F.col(text_col).isNotNull()).select(F.explode(words(F.col(text_col), "\n")).alias("w"))
-    bucket = F.shiftrightunsigned(F.xxhash64("w"), 64 - BUCKETS_LOG2)
-    counts = word.filter("w <> ''").select(bucket.alias("b")).groupBy("b").agg(F.count("*").alias("n"))
-    packed = counts.select(F.shiftright("b", 8).alias("hi"), F.struct(F.col("b").bitwiseAND(F.lit(255)).alias("lo"), F.floor(F.log2("n") * 4).cast("int").alias("c")).alias("x")).groupBy("hi").agg(F.collect_list("x").alias("xs"))
-    out = [0] * (1 << BUCKETS_LOG2)
-    for row in packed.collect():  # at most 256 rows of 256 numbers
-        for lo, c in row.xs:
-            out[(row.hi << 8) + lo] = min(c, 127)
-    return ",".join(map(str, out))
+def line_digest(line: Column) -> list[Column]:
+    """Two hashes and the size, by which equal lines are known."""
+    return [F.xxhash64(line).alias("h1"), F.hash(line).alias("h2"), F.length(line).alias("size")]
+
+
+def repeats(docs: DataFrame, id_col: str, text_col: str, scratch: Scratch) -> DataFrame:
+    """``(d, l, h1, worded)`` of the lines that an earlier line equals, letter by letter, and whether they hold a word.
+
+    Minima by partial aggregation, then an anti join on each line's own place: no group of equal lines is gathered anywhere.
+    """
+    digest = ("h1", "h2", "size")
+    keys = scratch.keep(split_lines(docs, id_col, text_col).select("d", "l", *line_digest(F.col("line")), F.col("line").rlike(r"[^\x20\x09-\x0D]").alias("worded")), "digests")
+    first = keys.groupBy(*digest).agg(F.min(F.struct("d", "l")).alias("at")).select(*[F.col(c).alias(f"f{c}") for c in digest], F.col("at.d").alias("fd"), F.col("at.l").alias("fl"))
+    same = [F.col(c) == F.col(f"f{c}") for c in ("d", "l", *digest)]
+    return keys.join(first, same, "left_anti").select("d", "l", "h1", "worded")
+
+
+def first_sets(docs: DataFrame, gone: DataFrame, id_col: str, text_col: str, broadcast_rows: int) -> DataFrame:
+    """``(d, l, h)``: word sets of the lines that no earlier line equals; that of a line without words is empty."""
+    away = broadcast_if(gone.select(*[F.col(c).alias(f"g{c}") for c in ("d", "l", "h1")]), broadcast_rows)
+    lines = split_lines(docs, id_col, text_col).withColumn("h1", F.xxhash64("line"))
+    left = lines.join(away, [F.col(c) == F.col(f"g{c}") for c in ("d", "l", "h1")], "left_anti")
+    return left.select("d", "l", word_set(F.col("line")).alias("h"))
+
+
+def rarity_table(sets: DataFrame) -> DataFrame:
+    """One row ``t`` with an array: for each hash bucket of words the logarithm (in quarters) of how many lines hold one of its words,
+    already in the place that it takes in a word's rank; 0 means one line only."""
+    bucket = F.shiftrightunsigned("x", 64 - BUCKETS_LOG2)
+    counts = sets.select(F.explode("h").alias("x")).groupBy(bucket.alias("b")).agg(F.count("*").alias("n"))
+    every = counts.union(sets.sparkSession.range(1 << BUCKETS_LOG2).select("id", F.lit(0).cast("bigint"))).groupBy("b").agg(F.sum("n").alias("n"))
+    level = F.when(F.col("n") > 1, F.least(F.floor(F.log2("n") * 4), F.lit(127))).otherwise(F.lit(0)).cast("bigint")
+    leaf = every.select("b", F.shiftleft(level, _HASH_BITS).alias("c")).groupBy(F.shiftright("b", 10).alias("hi")).agg(F.transform(F.array_sort(F.collect_list(F.struct("b", "c"))), lambda x: x.c).alias("cs"))
+    return leaf.agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("hi", "cs"))), lambda x: x.cs)).alias("t"))
 
 
 def required(na: Column, nb: Column, t: tuple[int, int]) -> Column:
@@ -86,56 +114,71 @@ def passes(a: dict[str, Column], b: dict[str, Column], t: tuple[int, int]) -> Co
     )
 
 
-def postings(docs: DataFrame, classes: str, id_col: str, text_col: str, t: tuple[int, int]) -> DataFrame:
-    """``(tok, pos, d, l, k, n, sig, mh)``: the prefix words of every line that has words (a line without has an empty prefix)."""
+def prefixes(sets: DataFrame, table: DataFrame, t: tuple[int, int]) -> DataFrame:
+    """``(d, ln, mh, sig, rare)``: of each set the ranked words of its prefix; ``ln`` packs the line number and the size of the set, ``mh`` is
+    16 bits of its min-hash."""
     p, q = t
-    table = F.expr(f"cast(split('{classes}', ',') as array<tinyint>)")
-    rank = lambda h: F.shiftleft(F.coalesce(F.get(table, F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")), F.lit(0)).cast("bigint"), 56).bitwiseOR(h.bitwiseAND(F.lit((1 << 56) - 1)))
-    sets = split_lines(docs, id_col, text_col).select("d", "l", word_set(F.col("line")).alias("h"))
-    ordered = sets.select("d", "l", F.array_min("h").alias("mh"), F.sort_array(F.transform("h", rank)).alias("s"))
+    one = F.lit(1).cast("bigint")
+    rank = lambda h: F.coalesce(F.get(F.col("t"), F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")).bitwiseOR(h.bitwiseAND(F.lit((1 << _HASH_BITS) - 1))), F.lit(0))
+    # the table reaches the lambda as the value of a scalar subquery, not as a column that each row would carry
+    ordered = sets.select("d", "l", "h", table.scalar().alias("t")).select("d", "l", F.array_min("h").alias("mh"), F.sort_array(F.transform("h", rank)).alias("s"))
     n = F.size("s")
     prefix = n - F.floor((n * p + (q - 1)) / q).cast("int") + 1
-    sig = F.aggregate("s", F.lit(0).cast("bigint"), lambda acc, x: acc.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("bigint"), x.bitwiseAND(F.lit(63)).cast("int"))))
-    rows = ordered.select("d", "l", F.coalesce(F.col("mh").bitwiseAND(F.lit(0xFFFF)), F.lit(0)).alias("mh"), F.xxhash64("s").alias("k"), F.coalesce(n, F.lit(0)).alias("n"), F.coalesce(sig, F.lit(0)).alias("sig"), F.posexplode(F.slice("s", F.lit(1), prefix)).alias("pos", "tok"))
-    # no column may be null, or each reader of the shuffle would filter it otherwise and shuffle again; 40 bits of a
-    # word's hash are enough to meet by, as every pair is verified
-    return rows.select("d", "l", "mh", "k", "n", "sig", "pos", F.coalesce(F.col("tok").bitwiseAND(F.lit((1 << 40) - 1)), F.lit(0)).alias("tok"))
+    sig = F.aggregate("s", F.lit(0).cast("bigint"), lambda acc, x: acc.bitwiseXOR(F.call_function("shiftleft", one, x.bitwiseAND(F.lit(63)).cast("int"))))
+    return ordered.select("d", F.shiftleft(F.col("l").cast("bigint"), 32).bitwiseOR(n.cast("bigint")).alias("ln"), F.col("mh").bitwiseAND(F.lit(0xFFFF)).alias("mh"), sig.alias("sig"), F.slice("s", F.lit(1), prefix).alias("rare"))
 
 
-def candidates(posted: DataFrame, t: tuple[int, int], large_group: int = LARGE_GROUP) -> DataFrame:
-    """Rows of three kinds from one shuffle of the postings.
+def postings(rare: DataFrame) -> DataFrame:
+    """``(tok, d, ln, pm, sig)``: each prefix word that other sets hold as well; ``pm`` packs its place and the min-hash."""
+    rows = rare.select("d", "ln", "mh", "sig", F.posexplode("rare").alias("pos", "tok")).filter(F.shiftrightunsigned("tok", _HASH_BITS) > 0)
+    # no column may be null, or each reader of the shuffle would filter it otherwise and shuffle again
+    solid = lambda c: F.coalesce(F.col(c), F.lit(0).cast("bigint")).alias(c)
+    pm = F.shiftleft(F.col("pos").cast("bigint"), 16).bitwiseOR(F.coalesce("mh", F.lit(0).cast("bigint")))
+    return rows.select(solid("tok"), solid("d"), solid("ln"), F.coalesce(pm, F.lit(0).cast("bigint")).alias("pm"), solid("sig"))
 
-    0: a line whose word set an earlier line has; 1: a line and an earlier one that passes the
-    filters; 2: a posting of a word that has a line left to the leader of its large group, with that leader for such a line.
-    """
-    cols = ("tok", "d", "l", "k", "n", "pos", "sig")
-    group = Window.partitionBy("tok", "mh")
-    in_order = group.orderBy("k", "d", "l")
-    seen = posted.repartition("tok")
-    seen = seen.select("*", F.lag(F.struct("k", "d", "l")).over(in_order).alias("before"))
-    seen = seen.select("*", F.min(F.struct("d", "l", "k", "n", "pos", "sig")).over(group).alias("first"), F.count("*").over(group).alias("size"))
-    again = F.coalesce(F.col("before.k") == F.col("k"), F.lit(False))
-    own = {c: F.col(c) for c in ("n", "pos", "sig")}
-    led = (F.col("first.k") != F.col("k")) & passes(own, {c: F.col(f"first.{c}") for c in own}, t)
-    # a line whose leader fails must meet the earlier lines of any min-hash, so the whole list is kept then
-    seen = seen.select(*cols, F.col("first"), again.alias("again"), (again & ((F.col("before.d") != F.col("d")) | (F.col("before.l") != F.col("l")))).alias("copy"), ((F.col("size") > large_group) & ~again & led).alias("led"))
-    seen = seen.select("*", F.max("led").over(Window.partitionBy("tok")).alias("wide"))
-    gap = F.when(F.col("led"), F.bit_count(F.col("sig").bitwiseXOR(F.col("first.sig")))).alias("gap")
-    leader = [*[F.when(F.col("led"), F.col(f"first.{c}")).alias(f"x{c}") for c in ("d", "l", "k")], gap]
-    kinds = seen.filter((F.col("copy") & (F.col("pos") == 0)) | (F.col("wide") & ~F.col("again")))
-    flat = kinds.select(F.when(F.col("again"), F.lit(0)).otherwise(F.lit(2)).alias("kind"), *cols, *leader)
-    probe = seen.filter(~F.col("again") & ~F.col("led")).select(*cols)
-    met = meet(probe, seen.filter(~F.col("again")).select(*cols), t)
-    return flat.unionByName(met.select(F.lit(1).alias("kind"), *[F.lit(None).cast(posted.schema[c].dataType).alias(c) if c in ("tok", "n", "pos", "sig") else F.col(c) for c in cols], "xd", "xl", "xk", "gap"))
+
+_POSTING = ("tok", "d", "ln", "pm", "sig")
+
+
+def parts(prefix: str = "") -> dict[str, Column]:
+    """Fields of a posting, unpacked."""
+    ln, pm = F.col(f"{prefix}ln"), F.col(f"{prefix}pm")
+    return {"l": F.shiftright(ln, 32).cast("int"), "n": ln.bitwiseAND(F.lit(0x7FFFFFFF)).cast("int"), "pos": F.shiftright(pm, 16).cast("int"), "sig": F.col(f"{prefix}sig")}
+
+
+def gap(a: str, b: str) -> Column:
+    """Bits in which two signatures differ: a lower bound of the words in which two sets do."""
+    return F.bit_count(F.col(a).bitwiseXOR(F.col(b)))
+
+
+def crowded(large_group: int) -> Column:
+    """Whether a word may have more than four large groups' worth of postings, by its rarity class; the others' lists are short for sure."""
+    return F.shiftrightunsigned("tok", _HASH_BITS) >= F.lit(int(4 * math.log2(4 * large_group)))
+
+
+def followers(posted: DataFrame, t: tuple[int, int], large_group: int) -> DataFrame:
+    """Postings behind the first ``large_group`` of those that share their word and min-hash, if they pass the filters against the earliest, with that one."""
+    in_order = Window.partitionBy("tok", F.col("pm").bitwiseAND(F.lit(0xFFFF))).orderBy("d", "ln").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    seen = posted.select(*_POSTING, F.first(F.struct("d", "ln", "pm", "sig")).over(in_order).alias("x"), F.row_number().over(in_order).alias("nth"))
+    led = seen.filter((F.col("nth") > large_group) & ((F.col("x.d") != F.col("d")) | (F.col("x.ln") != F.col("ln"))) & passes(parts(), parts("x."), t))
+    return led.select(*_POSTING, parts()["l"].alias("l"), F.col("x.d").alias("xd"), parts("x.")["l"].alias("xl"), gap("sig", "x.sig").alias("gap"))
+
+
+def candidates(posted: DataFrame, led: DataFrame, t: tuple[int, int], large_group: int, broadcast_rows: int) -> DataFrame:
+    """Pairs ``(d, l, xd, xl, gap)`` of a line and an earlier one that pass the filters; postings that follow a leader meet that one only."""
+    many = crowded(large_group)
+    few, base = posted.filter(~many), posted.filter(many)
+    away = broadcast_if(led.select(F.col("tok").alias("gt"), F.col("d").alias("gd"), F.col("ln").alias("gl")), broadcast_rows)
+    probe = base.join(away, (F.col("tok") == F.col("gt")) & (F.col("d") == F.col("gd")) & (F.col("ln") == F.col("gl")), "left_anti")
+    return meet(few, few, t).unionByName(meet(probe, base, t)).unionByName(led.select("d", "l", "xd", "xl", "gap"))
 
 
 def meet(probe: DataFrame, base: DataFrame, t: tuple[int, int]) -> DataFrame:
-    """Pairs ``(d, l, k, xd, xl, xk, gap)`` of a probing posting and an earlier line's posting of the same word that pass the
-    filters; ``gap`` is a lower bound of the words in which they differ."""
-    other = base.select("tok", *[F.col(c).alias(f"x{c}") for c in ("d", "l", "k", "n", "pos", "sig")]).withColumnRenamed("tok", "xtok")
-    earlier = (F.col("xd") < F.col("d")) | ((F.col("xd") == F.col("d")) & (F.col("xl") < F.col("l")))
-    fine = passes({c: F.col(c) for c in ("n", "pos", "sig")}, {c: F.col(f"x{c}") for c in ("n", "pos", "sig")}, t)
-    return probe.join(other, (F.col("tok") == F.col("xtok")) & earlier & (F.col("k") != F.col("xk")) & fine).select("d", "l", "k", "xd", "xl", "xk", F.bit_count(F.col("sig").bitwiseXOR(F.col("xsig"))).alias("gap"))
+    """Pairs ``(d, l, xd, xl, gap)`` of a probing posting and an earlier line's posting of the same word that pass the filters."""
+    other = base.select(*[F.col(c).alias(f"x{c}") for c in _POSTING])
+    a, b = parts(), parts("x")
+    earlier = (F.col("xd") < F.col("d")) | ((F.col("xd") == F.col("d")) & (b["l"] < a["l"]))
+    return probe.join(other, (F.col("tok") == F.col("xtok")) & earlier & passes(a, b, t)).select("d", a["l"].alias("l"), "xd", b["l"].alias("xl"), gap("sig", "xsig").alias("gap"))
 
 
 def verified(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame:
@@ -148,26 +191,6 @@ def verified(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame
     return both.filter(common * q >= (F.size("ah") + F.size("bh") - common) * p).select("d", "l").distinct()
 
 
-def refined(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame:
-    """Pairs that also pass a parity signature of 256 bits, with its difference as ``gap``: few words a line travel here, whole
-    sets only for what is left."""
-    cols = ("n", *[f"q{i}" for i in range(4)])
-    a = sets.select(F.col("d").alias("ad"), F.col("l").alias("al"), *[F.col(c).alias(f"a{c}") for c in cols])
-    b = sets.select(F.col("d").alias("bd"), F.col("l").alias("bl"), *[F.col(c).alias(f"b{c}") for c in cols])
-    both = pairs.select("d", "l", "xd", "xl").join(a, (F.col("d") == F.col("ad")) & (F.col("l") == F.col("al"))).join(b, (F.col("xd") == F.col("bd")) & (F.col("xl") == F.col("bl")))
-    gap = sum((F.bit_count(F.col(f"aq{i}").bitwiseXOR(F.col(f"bq{i}"))) for i in range(4)), F.lit(0))
-    return both.filter(gap <= F.col("an") + F.col("bn") - required(F.col("an"), F.col("bn"), t) * 2).select("d", "l", "xd", "xl", gap.alias("gap"))
-
-
-def signatures(h: Column) -> list[Column]:
-    """Four longs: each word flips one of 256 bits."""
-    def flip(i: int):
-        bit = lambda x: F.call_function("shiftleft", F.lit(1).cast("bigint"), x.bitwiseAND(F.lit(63)).cast("int"))
-        return lambda acc, x: F.when(F.shiftrightunsigned(x, 6).bitwiseAND(F.lit(3)) == i, acc.bitwiseXOR(bit(x))).otherwise(acc)
-
-    return [F.aggregate(h, F.lit(0).cast("bigint"), flip(i)).alias(f"q{i}") for i in range(4)]
-
-
 def without(rows: DataFrame, lines: DataFrame) -> DataFrame:
     """``rows`` of lines that aren't in ``lines``."""
     gone = lines.select(F.col("d").alias("gd"), F.col("l").alias("gl"))
@@ -180,11 +203,10 @@ def ends(pairs: DataFrame) -> DataFrame:
 
 
 def sets_of(docs: DataFrame, wanted: DataFrame, broadcast_rows: int) -> DataFrame:
-    """``(d, l, h, n, q0, ...)``: word sets of the wanted lines, with their sizes and signatures."""
+    """``(d, l, h)``: word sets of the wanted lines."""
     at = broadcast_if(wanted.select(F.col("d").alias("wd"), F.col("l").alias("wl")), broadcast_rows)
     lines = split_lines(docs, "doc_id", "text").join(at, (F.col("d") == F.col("wd")) & (F.col("l") == F.col("wl")), "left_semi")
-    whole = lines.select("d", "l", word_set(F.col("line")).alias("h")).dropDuplicates(["d", "l", "h"])
-    return whole.select("d", "l", "h", F.size("h").alias("n"), *signatures(F.col("h")))
+    return lines.select("d", "l", word_set(F.col("line")).alias("h"))
 
 
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: tuple[int, int] = SIMILARITY, large_group: int = LARGE_GROUP, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
@@ -200,24 +222,30 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         raise ValueError("similarity must lie between 1/2 and 1")
     scratch = Scratch(docs.sparkSession, "lines")
     base = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    classes = rarity_classes(base, "text")
-    found = scratch.keep(candidates(postings(base, classes, "doc_id", "text", similarity), similarity, large_group), "candidates")
-    pairs = scratch.keep(found.filter("kind > 0 and xk is not null").select("d", "l", "xd", "xl", "gap").distinct(), "pairs")
+    again = scratch.keep(repeats(base, "doc_id", "text", scratch), "repeats")
+    sets = scratch.keep(first_sets(base, again, "doc_id", "text", broadcast_rows), "sets")
+    table = scratch.keep(rarity_table(sets), "rarity")
+    rare = scratch.keep(prefixes(sets, table, similarity), "prefixes")
+    scratch.drop(sets, table)
+    posted = postings(rare)
+    led = scratch.keep(followers(posted.filter(crowded(large_group)), similarity, large_group), "followers")
+    found = candidates(posted, led, similarity, large_group, broadcast_rows)
+    pairs = scratch.keep(found.groupBy("d", "l", "xd", "xl").agg(F.min("gap").alias("gap")), "pairs")
     wanted = scratch.keep(ends(pairs), "wanted")
-    sets = scratch.keep(sets_of(base, wanted, broadcast_rows), "sets")
+    some = scratch.keep(sets_of(base, wanted, broadcast_rows), "wanted-sets")
     # one similar earlier line is enough, so the likeliest is verified first and the others only where it fails
-    near_pairs = scratch.keep(refined(pairs, sets, similarity), "refined")
-    best = near_pairs.groupBy("d", "l").agg(F.min(F.struct("gap", "xd", "xl")).alias("m")).select("d", "l", "m.xd", "m.xl")
-    likely = scratch.keep(verified(best, sets, similarity), "likely")
-    near = scratch.keep(likely.union(verified(without(near_pairs, likely).select("d", "l", "xd", "xl"), sets, similarity)), "near")
-    left = without(found.filter("kind = 2 and xk is not null"), near)
-    more = scratch.keep(meet(left.select("tok", "d", "l", "k", "n", "pos", "sig"), found.filter("kind = 2"), similarity).select("d", "l", "xd", "xl").distinct(), "more")
-    unread = scratch.keep(without(ends(more), wanted), "unread")
-    if not unread.isEmpty():
-        sets = sets.union(scratch.keep(sets_of(base, unread, broadcast_rows), "sets"))
-    rest = verified(refined(more, sets, similarity).select("d", "l", "xd", "xl"), sets, similarity)
-    removed = found.filter("kind = 0").select("d", "l").union(near).union(rest)
-    by_doc = removed.groupBy("d").agg(F.sort_array(F.collect_set("l")).alias("removed"))
+    best = pairs.groupBy("d", "l").agg(F.min(F.struct("gap", "xd", "xl")).alias("m")).select("d", "l", "m.xd", "m.xl")
+    likely = scratch.keep(verified(best, some, similarity), "likely")
+    near = scratch.keep(likely.union(verified(without(pairs, likely).select("d", "l", "xd", "xl"), some, similarity)), "near")
+    scratch.drop(pairs, wanted, some, likely)
+    # lines that aren't like their leader meet the whole lists of their words
+    left = scratch.keep(without(led, near).select(*_POSTING), "left")
+    lists = posted.join(broadcast_if(left.select(F.col("tok").alias("gt")).distinct(), broadcast_rows), F.col("tok") == F.col("gt"), "left_semi")
+    more = scratch.keep(meet(left, lists, similarity).select("d", "l", "xd", "xl").distinct(), "more")
+    rest = scratch.keep(verified(more, scratch.keep(sets_of(base, ends(more), broadcast_rows), "more-sets"), similarity), "rest")
+    scratch.drop(rare, led, left, more)
+    copies = again.filter(F.col("worded")).select("d", "l")
+    by_doc = copies.union(near).union(rest).groupBy("d").agg(F.sort_array(F.collect_set("l")).alias("removed"))
     return by_doc.select(F.when(F.col("d") != _LOWEST, F.col("d")).alias("doc_id"), "removed")
 
 
