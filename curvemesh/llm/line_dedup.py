@@ -72,7 +72,7 @@ def repeats(docs: DataFrame, id_col: str, text_col: str, scratch: Scratch) -> Da
     Minima by partial aggregation, then an anti join on each line's own place: no group of equal lines is gathered anywhere.
     """
     digest = ("h1", "h2", "size")
-    keys = scratch.keep(split_lines(docs, id_col, text_col).select("d", "l", *line_digest(F.col("line")), F.col("line").rlike(r"[^\x20\x09-\x0D]").alias("worded")), "digests")
+    keys = scratch.keep(split_lines(docs, id_col, text_col).select("d", "l", *line_digest(F.col("line")), (F.trim(F.col("line"), F.lit(" " + _OTHER_SPACE)) != "").alias("worded")), "digests")
     first = keys.groupBy(*digest).agg(F.min(F.struct("d", "l")).alias("at")).select(*[F.col(c).alias(f"f{c}") for c in digest], F.col("at.d").alias("fd"), F.col("at.l").alias("fl"))
     same = [F.col(c) == F.col(f"f{c}") for c in ("d", "l", *digest)]
     return keys.join(first, same, "left_anti").select("d", "l", "h1", "worded")
@@ -152,8 +152,8 @@ def gap(a: str, b: str) -> Column:
 
 
 def crowded(large_group: int) -> Column:
-    """Whether a word may have more than four large groups' worth of postings, by its rarity class; the others' lists are short for sure."""
-    return F.shiftrightunsigned("tok", _HASH_BITS) >= F.lit(int(4 * math.log2(4 * large_group)))
+    """Whether a word may have more than sixteen large groups' worth of postings, by its rarity class; the others' lists are short for sure."""
+    return F.shiftrightunsigned("tok", _HASH_BITS) >= F.lit(int(4 * math.log2(16 * large_group)))
 
 
 def followers(posted: DataFrame, t: tuple[int, int], large_group: int) -> DataFrame:
@@ -164,13 +164,13 @@ def followers(posted: DataFrame, t: tuple[int, int], large_group: int) -> DataFr
     return led.select(*_POSTING, parts()["l"].alias("l"), F.col("x.d").alias("xd"), parts("x.")["l"].alias("xl"), gap("sig", "x.sig").alias("gap"))
 
 
-def candidates(posted: DataFrame, led: DataFrame, t: tuple[int, int], large_group: int, broadcast_rows: int) -> DataFrame:
+def candidates(posted: DataFrame, led: DataFrame, t: tuple[int, int], broadcast_rows: int) -> DataFrame:
     """Pairs ``(d, l, xd, xl, gap)`` of a line and an earlier one that pass the filters; postings that follow a leader meet that one only."""
-    many = crowded(large_group)
-    few, base = posted.filter(~many), posted.filter(many)
     away = broadcast_if(led.select(F.col("tok").alias("gt"), F.col("d").alias("gd"), F.col("ln").alias("gl")), broadcast_rows)
-    probe = base.join(away, (F.col("tok") == F.col("gt")) & (F.col("d") == F.col("gd")) & (F.col("ln") == F.col("gl")), "left_anti")
-    return meet(few, few, t).unionByName(meet(probe, base, t)).unionByName(led.select("d", "l", "xd", "xl", "gap"))
+    dealt = posted.repartition("tok")  # one shuffle for both sides
+    # an anti join would be pushed below the shuffle, which would then be made twice
+    probe = dealt.join(away, (F.col("tok") == F.col("gt")) & (F.col("d") == F.col("gd")) & (F.col("ln") == F.col("gl")), "left").filter("gt is null").select(*_POSTING)
+    return meet(probe, dealt, t).unionByName(led.select("d", "l", "xd", "xl", "gap"))
 
 
 def meet(probe: DataFrame, base: DataFrame, t: tuple[int, int]) -> DataFrame:
@@ -191,6 +191,25 @@ def verified(pairs: DataFrame, sets: DataFrame, t: tuple[int, int]) -> DataFrame
     return both.filter(common * q >= (F.size("ah") + F.size("bh") - common) * p).select("d", "l").distinct()
 
 
+def refined(pairs: DataFrame, marks: DataFrame, t: tuple[int, int]) -> DataFrame:
+    """Pairs that also pass a parity signature of 128 bits: few bytes a line travel here, whole sets only for what is left."""
+    cols = ("n", "q0", "q1")
+    a = marks.select(F.col("d").alias("ad"), F.col("l").alias("al"), *[F.col(c).alias(f"a{c}") for c in cols])
+    b = marks.select(F.col("d").alias("bd"), F.col("l").alias("bl"), *[F.col(c).alias(f"b{c}") for c in cols])
+    both = pairs.select("d", "l", "xd", "xl").join(a, (F.col("d") == F.col("ad")) & (F.col("l") == F.col("al"))).join(b, (F.col("xd") == F.col("bd")) & (F.col("xl") == F.col("bl")))
+    differ = sum((F.bit_count(F.col(f"aq{i}").bitwiseXOR(F.col(f"bq{i}"))) for i in range(2)), F.lit(0))
+    return both.filter(differ <= F.col("an") + F.col("bn") - required(F.col("an"), F.col("bn"), t) * 2).select("d", "l", "xd", "xl")
+
+
+def signatures(h: Column) -> list[Column]:
+    """Two longs: each word flips one of 128 bits."""
+    def flip(i: int):
+        bit = lambda x: F.call_function("shiftleft", F.lit(1).cast("bigint"), x.bitwiseAND(F.lit(63)).cast("int"))
+        return lambda acc, x: F.when(F.shiftrightunsigned(x, 6).bitwiseAND(F.lit(1)) == i, acc.bitwiseXOR(bit(x))).otherwise(acc)
+
+    return [F.aggregate(h, F.lit(0).cast("bigint"), flip(i)).alias(f"q{i}") for i in range(2)]
+
+
 def without(rows: DataFrame, lines: DataFrame) -> DataFrame:
     """``rows`` of lines that aren't in ``lines``."""
     gone = lines.select(F.col("d").alias("gd"), F.col("l").alias("gl"))
@@ -229,15 +248,19 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     scratch.drop(sets, table)
     posted = postings(rare)
     led = scratch.keep(followers(posted.filter(crowded(large_group)), similarity, large_group), "followers")
-    found = candidates(posted, led, similarity, large_group, broadcast_rows)
+    found = candidates(posted, led, similarity, broadcast_rows)
     pairs = scratch.keep(found.groupBy("d", "l", "xd", "xl").agg(F.min("gap").alias("gap")), "pairs")
     wanted = scratch.keep(ends(pairs), "wanted")
     some = scratch.keep(sets_of(base, wanted, broadcast_rows), "wanted-sets")
     # one similar earlier line is enough, so the likeliest is verified first and the others only where it fails
     best = pairs.groupBy("d", "l").agg(F.min(F.struct("gap", "xd", "xl")).alias("m")).select("d", "l", "m.xd", "m.xl")
     likely = scratch.keep(verified(best, some, similarity), "likely")
-    near = scratch.keep(likely.union(verified(without(pairs, likely).select("d", "l", "xd", "xl"), some, similarity)), "near")
-    scratch.drop(pairs, wanted, some, likely)
+    doubtful = scratch.keep(without(pairs, likely).select("d", "l", "xd", "xl"), "doubtful")
+    at = broadcast_if(ends(doubtful).select(F.col("d").alias("wd"), F.col("l").alias("wl")), broadcast_rows)
+    marked = some.join(at, (F.col("d") == F.col("wd")) & (F.col("l") == F.col("wl")), "left_semi").select("d", "l", F.size("h").alias("n"), *signatures(F.col("h")))
+    marked = scratch.keep(marked, "marked")
+    near = scratch.keep(likely.union(verified(scratch.keep(refined(doubtful, marked, similarity), "refined"), some, similarity)), "near")
+    scratch.drop(pairs, wanted, some, likely, doubtful, marked)
     # lines that aren't like their leader meet the whole lists of their words
     left = scratch.keep(without(led, near).select(*_POSTING), "left")
     lists = posted.join(broadcast_if(left.select(F.col("tok").alias("gt")).distinct(), broadcast_rows), F.col("tok") == F.col("gt"), "left_semi")
