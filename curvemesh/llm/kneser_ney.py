@@ -9,10 +9,11 @@ An interpolated back-off model is a sum of table entries in log space: for a big
 that the model has seen, ``log p(w|h)``; else ``log gamma(h) + log p(w)``. So a text
 scores the sum of its per-word entries plus, for seen bigrams, a correction
 ``delta``. The per-word tables are bounded by the vocabulary and go to every task.
-Of the corrections only the ``local_bigrams`` most frequent do; the others stay
-in a sharded table that the texts' bigrams are joined to. A bit map of fixed
+Of the corrections only the at most ``local_bigrams`` most frequent do; the others stay
+in a sharded table that the texts' bigrams are sent to. A bit map of fixed
 size tells which bigrams may be in that table, so the rest is never sent. This also takes
-the hot keys out of the join.
+the hot keys out of the join. What is sent is packed: one row for each shard and some hundred thousand words of text,
+with the sorted bigrams as differences.
 
 Several classes are counted at once. Class models share their lowest level: the
 continuation counts of all classes together. With a ``gate``, a class keeps mass of
@@ -25,20 +26,25 @@ shared counts alone.
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from curvemesh.llm.common import Scratch
 
 VOCAB = 1 << 18
-LOCAL_BIGRAMS = 1 << 18
-BITMAP_LOG2 = 26
-_TOKENS = 200_000
+LOCAL_BIGRAMS = 1 << 21
+BITMAP_LOG2 = 27
+SHARDS = 64
+_TOKENS = 400_000
 _PUNCTUATION = bytes(32 if (33 <= i <= 47 or 58 <= i <= 64 or 91 <= i <= 96 or 123 <= i <= 126) else i for i in range(256))
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -289,11 +295,20 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sum(n).astype(np.int64)), pa.array(np.asarray(d, dtype=np.float64))], names=["key", "n", "delta"])
 
     table = scratch.keep(model.counts.mapInArrow(to_delta, "key bigint, n bigint, delta double"), "deltas")
-    first = table.orderBy(F.desc("n"), "key").limit(local_bigrams).toArrow()
+    # as many whole levels of counts as the bound allows; at most one row for each count
+    levels = sorted(((r.n, r.rows) for r in table.groupBy("n").agg(F.count("*").alias("rows")).collect()), reverse=True)
+    held, least = 0, math.inf
+    for n, size in levels:
+        if held + size > local_bigrams:
+            break
+        held, least = held + size, n
+    all_local = held == sum(size for _, size in levels)
+    first = (table if all_local else table.filter(F.col("n") >= least) if held else table.limit(0)).select("key", "delta").toArrow()
     order = np.argsort(first.column("key").to_numpy())
     local_keys, local_delta = first.column("key").to_numpy()[order], first.column("delta").to_numpy()[order]
-    last = (int(first.column("n").to_numpy()[-1]), int(first.column("key").to_numpy()[-1])) if first.num_rows else (1 << 62, 0)
-    tail = table.filter((F.col("n") < last[0]) | ((F.col("n") == last[0]) & (F.col("key") > last[1]))) if first.num_rows == local_bigrams else table.filter("false")
+    tail = table.filter(F.col("n") < least) if held else table
+    if all_local:
+        tail = table.limit(0)
     shift = np.uint64(64 - BITMAP_LOG2)
 
     def to_bits(batches):
@@ -320,7 +335,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
         for batch in batches:
             for group in _chunked(batch.column(1), v.fold):
                 size = np.array([len(h) for _, h in group], dtype=np.int64)
-                base, far, cuts = np.zeros(len(group)), np.zeros(0, dtype=np.int64), np.zeros(len(group) + 1, dtype=np.int64)
+                base, far, whose = np.zeros(len(group)), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.uint32)
                 if size.sum():
                     starts = np.cumsum(size) - size
                     h, w, key = v.keys(np.concatenate([x for _, x in group]), starts[size > 0])
@@ -336,26 +351,94 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                     maybe = ~near & ((map_[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1)).astype(bool)
                     owner = np.repeat(np.arange(len(group)), size)
                     base = np.bincount(owner, weights=part, minlength=len(group))
-                    far = key[maybe]
-                    cuts[1:] = np.cumsum(np.bincount(owner[maybe], minlength=len(group)))
+                    far, whose = key[maybe], owner[maybe].astype(np.uint32)
                 first_row, last_row = group[0][0], group[-1][0] + 1
                 kept = batch.slice(first_row, last_row - first_row)
-                rid = np.arange(row, row + len(group))
+                rid, first_rid = np.arange(row, row + len(group)), row
                 row += len(group)
-                lists = pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), pa.array(far, pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(rid), kept.column(0), *(kept.column(2 + i) for i in range(len(carry))), pa.array(size), pa.array(base), lists],
-                                                 names=["rid", "doc_id", *carry, "n_words", "base", "far"])
+                yield message({"kind": np.ones(len(rid), dtype=np.int8), "shard": (rid % SHARDS).astype(np.int32), "rid": rid, "doc_id": kept.column(0), **{c: kept.column(2 + i) for i, c in enumerate(carry)}, "n_words": size, "add": base})
+                packed = list(pack((far >> 32) * span + (far & 0xFFFFFFFF), whose))
+                if packed:
+                    shards, keys, owners = zip(*packed, strict=True)
+                    yield message({"kind": np.full(len(packed), 2, dtype=np.int8), "shard": np.array(shards, dtype=np.int32), "rid": np.full(len(packed), first_rid), "keys": list(keys), "values": list(owners)})
 
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"), *carry)
-    types = dict(rows.dtypes)
-    ddl = ", ".join(["rid bigint", "doc_id bigint", *(f"{c} {types[c]}" for c in carry), "n_words bigint", "base double", "far array<bigint>"])
-    part = rows.mapInArrow(apply, ddl)
-    if first.num_rows < local_bigrams:  # every bigram is local
-        return part.select("doc_id", *carry, "n_words", F.col("base").alias("log_sum"))
-    # the base goes through the same join under a key of its own (negative, so in no table) and comes out as one more summand
-    plain = F.struct((-1 - F.col("rid")).alias("key"), F.col("base").alias("add"), F.col("doc_id").alias("doc_id"), *[F.col(c) for c in carry], F.col("n_words"))
-    none = [F.lit(None).cast("bigint").alias("doc_id"), *[F.lit(None).cast(types[c]).alias(c) for c in carry], F.lit(None).cast("bigint").alias("n_words")]
-    sent = part.select("rid", F.explode(F.concat(F.array(plain), F.transform("far", lambda k: F.struct(k.alias("key"), F.lit(0.0).alias("add"), *none)))).alias("x")).select("rid", "x.*")
-    met = sent.join(tail.select(F.col("key").alias("key_"), "delta"), F.col("key") == F.col("key_"), "left")
-    sums = met.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), *[F.max(c).alias(c) for c in carry], F.max("n_words").alias("n_words"), F.sum(F.col("add") + F.coalesce("delta", F.lit(0.0))).alias("log_sum"))
+    schema = T.StructType([T.StructField("kind", T.ByteType()), T.StructField("shard", T.IntegerType()), T.StructField("rid", T.LongType()), T.StructField("doc_id", T.LongType()), *(rows.schema[c] for c in carry),
+                           T.StructField("n_words", T.LongType()), T.StructField("add", T.DoubleType()), T.StructField("keys", T.BinaryType()), T.StructField("values", T.BinaryType())])
+    arrow = to_arrow_schema(schema)
+    span = model.vocabulary.size  # bigrams are packed without gaps between contexts, so that their differences are small
+
+    def message(columns: dict) -> pa.RecordBatch:
+        n = len(columns["kind"])
+        return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if isinstance(columns.get(f.name), (np.ndarray, list)) else columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in arrow], schema=arrow)
+
+    def pack_table(batches):
+        for batch in batches:
+            key = batch.column(0).to_numpy()
+            packed = list(pack((key >> 32) * span + (key & 0xFFFFFFFF), batch.column(1).to_numpy()))
+            if packed:
+                shards, keys, deltas = zip(*packed, strict=True)
+                yield message({"kind": np.zeros(len(packed), dtype=np.int8), "shard": np.array(shards, dtype=np.int32), "keys": list(keys), "values": list(deltas)})
+
+    def look_up(batches):
+        """Rows of a shard in order: the table's parts, documents, packed bigrams."""
+        shard, parts, table_ = None, [], None
+        for batch in batches:
+            out = {name: [] for name in ("rid", "add")}
+            plain = pc.equal(batch.column(0), pa.scalar(1, pa.int8()))
+            kept = batch.filter(plain)
+            for kind, at, rid, keys, values in zip(*(batch.filter(pc.invert(plain)).column(c).to_pylist() for c in ("kind", "shard", "rid", "keys", "values")), strict=True):
+                if at != shard:
+                    shard, parts, table_ = at, [], None
+                if kind == 0:
+                    parts.append((unpack(keys), np.frombuffer(values)))
+                    continue
+                if table_ is None:
+                    k = np.concatenate([p[0] for p in parts]) if parts else np.zeros(0, dtype=np.int64)
+                    o = np.argsort(k)
+                    table_ = k[o], np.concatenate([p[1] for p in parts])[o] if parts else np.zeros(0)
+                    parts = []
+                if not len(table_[0]):
+                    continue
+                asked, owner = unpack(keys), np.frombuffer(values, dtype=np.uint32)
+                where = np.searchsorted(table_[0], asked)
+                where[where == len(table_[0])] = 0
+                sums = np.bincount(owner, weights=np.where(table_[0][where] == asked, table_[1][where], 0.0))
+                some = np.flatnonzero(sums)
+                out["rid"].append(rid + some)
+                out["add"].append(sums[some])
+            if kept.num_rows:
+                yield kept.select(["rid", "doc_id", *carry, "n_words", "add"])
+            if out["rid"]:
+                rid = np.concatenate(out["rid"])
+                more = message({"kind": np.ones(len(rid), dtype=np.int8), "rid": rid, "add": np.concatenate(out["add"])})
+                yield more.select(["rid", "doc_id", *carry, "n_words", "add"])
+
+    part = rows.mapInArrow(apply, schema)
+    if all_local:
+        return part.select("doc_id", *carry, "n_words", F.col("add").alias("log_sum"))
+    dealt = part.unionByName(tail.select("key", "delta").mapInArrow(pack_table, schema)).repartition("shard").sortWithinPartitions("shard", "kind")
+    fields = T.StructType([f for f in schema if f.name not in ("kind", "shard", "keys", "values")])
+    met = dealt.mapInArrow(look_up, fields)
+    sums = met.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), *[F.max(c).alias(c) for c in carry], F.max("n_words").alias("n_words"), F.sum("add").alias("log_sum"))
     return sums.drop("rid")
+
+
+def pack(keys: np.ndarray, values: np.ndarray):
+    """``(shard, keys, values)`` for each shard that has some: keys in order, as differences of four bytes where those are enough."""
+    if not len(keys):
+        return
+    shard = (keys.view(np.uint64) * _MIX) >> np.uint64(64 - SHARDS.bit_length() + 1)
+    order = np.lexsort((keys, shard))
+    keys, values, shard = keys[order], values[order], shard[order]
+    at = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
+    for a, b in zip(at, [*at[1:], len(keys)], strict=True):
+        k = keys[a:b]
+        steps = np.diff(k)
+        wide = np.dtype(np.uint32 if not len(steps) or steps.max() < 1 << 32 else np.uint64)
+        yield int(shard[a]), int(k[0]).to_bytes(8, "little") + bytes([wide.itemsize]) + steps.astype(wide).tobytes(), values[a:b].tobytes()
+
+
+def unpack(packed: bytes) -> np.ndarray:
+    steps = np.frombuffer(packed, dtype=np.uint32 if packed[8] == 4 else np.uint64, offset=9)
+    return int.from_bytes(packed[:8], "little") + np.concatenate([[0], np.cumsum(steps.astype(np.int64))])

@@ -83,7 +83,7 @@ def brute_lines(rows):
     return gone
 
 
-@pytest.mark.parametrize("large_group", [0.1, 32])
+@pytest.mark.parametrize("large_group", [0.1, 1, 32])
 def test_line_dedup_equals_brute_force(spark, docs, large_group):
     rng = random.Random(5)
     base = [[rng.choice(WORDS) + str(rng.randint(0, 40)) for _ in range(rng.randint(1, 14))] for _ in range(40)]
