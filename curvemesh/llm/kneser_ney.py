@@ -41,7 +41,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from curvemesh.llm.common import Scratch
 
 VOCAB = 1 << 18
-LOCAL_BIGRAMS = 1 << 21
+LOCAL_BIGRAMS = 3 << 20
 BITMAP_LOG2 = 27
 SHARDS = 64
 _TOKENS = 400_000
@@ -292,9 +292,14 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
             keys = batch.column(0).to_numpy()
             n = [batch.column(1 + k).to_numpy().astype(np.float64) for k in classes]
             d = sum(w * m.delta(keys, n, k) for k, w in enumerate(weights))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sum(n).astype(np.int64)), pa.array(np.asarray(d, dtype=np.float64))], names=["key", "n", "delta"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.asarray(d, dtype=np.float64))], names=["key", "delta"])
+
+    names = [f"n{k}" for k in classes]
+    table = model.counts.select("key", *names, sum((F.col(n) for n in names), F.lit(0)).alias("n"))
+
+    def deltas(rows):
+        return rows.select("key", *names).mapInArrow(to_delta, "key bigint, delta double")
 
-    table = scratch.keep(model.counts.mapInArrow(to_delta, "key bigint, n bigint, delta double"), "deltas")
     # as many whole levels of counts as the bound allows; at most one row for each count
     levels = sorted(((r.n, r.rows) for r in table.groupBy("n").agg(F.count("*").alias("rows")).collect()), reverse=True)
     held, least = 0, math.inf
@@ -303,12 +308,12 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
             break
         held, least = held + size, n
     all_local = held == sum(size for _, size in levels)
-    first = (table if all_local else table.filter(F.col("n") >= least) if held else table.limit(0)).select("key", "delta").toArrow()
+    first = deltas(table if all_local else table.filter(F.col("n") >= least) if held else table.filter("false")).toArrow()
     order = np.argsort(first.column("key").to_numpy())
     local_keys, local_delta = first.column("key").to_numpy()[order], first.column("delta").to_numpy()[order]
     tail = table.filter(F.col("n") < least) if held else table
     if all_local:
-        tail = table.limit(0)
+        tail = table.filter("false")
     shift = np.uint64(64 - BITMAP_LOG2)
 
     def to_bits(batches):
@@ -351,7 +356,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                     maybe = ~near & ((map_[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1)).astype(bool)
                     owner = np.repeat(np.arange(len(group)), size)
                     base = np.bincount(owner, weights=part, minlength=len(group))
-                    far, whose = key[maybe], owner[maybe].astype(np.uint32)
+                    far, whose = key[maybe], owner[maybe].astype(np.uint16 if len(group) <= 1 << 16 else np.uint32)
                 first_row, last_row = group[0][0], group[-1][0] + 1
                 kept = batch.slice(first_row, last_row - first_row)
                 rid, first_rid = np.arange(row, row + len(group)), row
@@ -400,7 +405,8 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                     parts = []
                 if not len(table_[0]):
                     continue
-                asked, owner = unpack(keys), np.frombuffer(values, dtype=np.uint32)
+                asked = unpack(keys)
+                owner = np.frombuffer(values, dtype=np.uint16 if len(values) == 2 * len(asked) else np.uint32)
                 where = np.searchsorted(table_[0], asked)
                 where[where == len(table_[0])] = 0
                 sums = np.bincount(owner, weights=np.where(table_[0][where] == asked, table_[1][where], 0.0))
@@ -417,7 +423,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     part = rows.mapInArrow(apply, schema)
     if all_local:
         return part.select("doc_id", *carry, "n_words", F.col("add").alias("log_sum"))
-    dealt = part.unionByName(tail.select("key", "delta").mapInArrow(pack_table, schema)).repartition("shard").sortWithinPartitions("shard", "kind")
+    dealt = part.unionByName(deltas(tail).mapInArrow(pack_table, schema)).repartition("shard").sortWithinPartitions("shard", "kind")
     fields = T.StructType([f for f in schema if f.name not in ("kind", "shard", "keys", "values")])
     met = dealt.mapInArrow(look_up, fields)
     sums = met.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), *[F.max(c).alias(c) for c in carry], F.max("n_words").alias("n_words"), F.sum("add").alias("log_sum"))

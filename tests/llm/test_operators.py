@@ -339,3 +339,57 @@ def test_decontamination(spark, docs):
     assert got == want and len(want) > 20
     assert {(r.doc_id, r.item_id) for r in decontaminate.matches(table, bench, block_chars=100).collect()} == set(want)
     assert decontaminate.matches(docs, bench.filter("false")).count() == 0 and decontaminate.matches(docs.filter("false"), bench).count() == 0
+
+
+def brute_kneser_ney(trusted, texts):
+    """Perplexities by plain dictionaries: interpolated bigrams over continuation counts over a uniform floor."""
+    split = lambda t: (t or "").split()
+    pairs = {}
+    for t in trusted:
+        for h, w in itertools.pairwise(["<s>", *split(t)]):
+            pairs[h, w] = pairs.get((h, w), 0) + 1
+    vocabulary = {w for _, w in pairs}
+
+    def d(counts):
+        return kneser_ney.discounts(*[float(sum(c == i for c in counts)) for i in (1, 2, 3, 4)])
+
+    def cut(n, k):
+        return max(n - k[min(n, 3)], 0.0)
+
+    before, after, kinds = {}, {}, {}
+    for (h, w), n in pairs.items():
+        before[w] = before.get(w, 0) + 1
+        after[h] = after.get(h, 0) + n
+        kinds.setdefault(h, []).append(n)
+    low, high = d(before.values()), d(pairs.values())
+    kept = {w: cut(n, low) / len(pairs) for w, n in before.items()}
+    floor = (1 - sum(kept.values())) / (len(vocabulary) + 2)
+
+    def p(h, w):
+        below = kept.get(w, 0.0) + floor
+        if h not in after:
+            return below
+        return cut(pairs.get((h, w), 0), high) / after[h] + sum(high[min(n, 3)] for n in kinds[h]) / after[h] * below
+
+    out = []
+    for t in texts:
+        words = split(t)
+        out.append(math.exp(-sum(math.log(p(h if h in vocabulary or h == "<s>" else None, w)) for h, w in itertools.pairwise(["<s>", *words])) / len(words)) if words else None)
+    return out
+
+
+@pytest.mark.parametrize("local", [1 << 20, 40, 0])
+def test_perplexities_equal_brute_force(spark, local):
+    rng = random.Random(8)
+    texts = [" ".join(rng.choice(WORDS[: rng.choice([4, 18])]) for _ in range(rng.randint(0, 30))) for _ in range(300)] + [None, "", "quite unseen words here"]
+    rows = [(i, t, "en" if i % 3 else "fr") for i, t in enumerate(texts)]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    trusted = [i for i in range(303) if i % 2]
+    got = {r.doc_id: r for r in quality_lm.perplexities(table, spark.createDataFrame([(i,) for i in trusted], "doc_id bigint"), local_bigrams=local).collect()}
+    fold = lambda i: zlib.crc32(f"fold{i}".encode()) % quality_lm.FOLDS
+    want = brute_kneser_ney([texts[i] for i in trusted if fold(i)], texts)
+    assert len(got) == 303 and all((got[i].perplexity is None) == (v is None) and (v is None or abs(got[i].perplexity - v) < 1e-6 * v) for i, v in enumerate(want))
+    for lang in ("en", "fr"):
+        held = sorted(want[i] for i in trusted if fold(i) == 0 and rows[i][2] == lang and want[i] is not None)
+        cut = held[math.ceil(quality_lm.QUANTILE * len(held)) - 1]
+        assert all(abs(r.threshold - cut) < 1e-6 * cut and r.kept == (r.perplexity is not None and r.perplexity <= r.threshold) for r in got.values() if r.lang == lang)
