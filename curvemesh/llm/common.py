@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -64,6 +65,13 @@ class Scratch:
                 path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Have the driver collect garbage now: Spark then removes the shuffle files of finished jobs that no frame refers to any more, which
+    it would do only at the next collection, up to half an hour later."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def broadcast_if(df: DataFrame, max_rows: int) -> DataFrame:
     """Hint a broadcast only if ``df`` has at most ``max_rows`` rows; beyond that the
     join stays a shuffle join."""

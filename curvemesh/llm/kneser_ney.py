@@ -38,13 +38,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from curvemesh.llm.common import Scratch
+from curvemesh.llm.common import Scratch, release
 
 VOCAB = 1 << 18
 LOCAL_BIGRAMS = 3 << 20
 BITMAP_LOG2 = 27
 SHARDS = 64
 _TOKENS = 400_000
+_COUNTED = 1_200_000
 _PUNCTUATION = bytes(32 if (33 <= i <= 47 or 58 <= i <= 64 or 91 <= i <= 96 or 123 <= i <= 126) else i for i in range(256))
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -59,14 +60,14 @@ def hashes(tokens: list[bytes]) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh64_intdigest, tokens), dtype=np.uint64, count=len(tokens))
 
 
-def _chunked(texts, fold: bool):
+def _chunked(texts, fold: bool, tokens: int = _TOKENS):
     """Groups of (index, word hashes) with a bounded number of words, but for single longer texts."""
     group, held = [], 0
     for i, t in enumerate(texts):
         h = hashes(words(t.as_py(), fold))
         group.append((i, h))
         held += len(h)
-        if held >= _TOKENS:
+        if held >= tokens:
             yield group
             group, held = [], 0
     if group:
@@ -116,7 +117,7 @@ def learn_vocabulary(texts: DataFrame, classes: int, size: int = VOCAB, fold: bo
     def run(batches):
         for batch in batches:
             cls = batch.column(1).to_numpy(zero_copy_only=False)
-            for group in _chunked(batch.column(0), fold):
+            for group in _chunked(batch.column(0), fold, _COUNTED):
                 u, n = np.unique(np.concatenate([h for _, h in group]), return_counts=True)
                 held = np.zeros((classes, len(u)), dtype=np.int64)
                 for i, h in group:
@@ -141,7 +142,7 @@ def count_bigrams(texts: DataFrame, vocabulary: Vocabulary, classes: int) -> Dat
         v = shipped.value
         for batch in batches:
             cls = batch.column(1).to_numpy(zero_copy_only=False)
-            for group in _chunked(batch.column(0), v.fold):
+            for group in _chunked(batch.column(0), v.fold, _COUNTED):
                 for k in range(classes):
                     own = [h for i, h in group if len(h) and cls[i] == k]
                     if own:
@@ -249,6 +250,7 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
         mass = [sum(d[i] * dense(left, "h", f"c{i}_{n}") for i in (1, 2, 3)) for n, d in zip(names, ds, strict=True)]
         gammas = [np.where(t > 0, np.maximum(m, 1e-9) / np.maximum(t, 1), 1.0) for m, t in zip(mass, totals, strict=True)]
     lowers = [shared if classes == 1 else _lower(dense(right, "w", f"a_{n}"), shared, own) for n in names]
+    release(texts.sparkSession)
     tables = [Tables(t, g, np.maximum(low, 1e-12), d) for t, g, low, d in zip(totals, gammas, lowers, ds, strict=True)]
     return Model(vocabulary, tables, counts)
 

@@ -25,7 +25,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from curvemesh.llm.common import Scratch, broadcast_if
+from curvemesh.llm.common import Scratch, broadcast_if, release
 
 SIMILARITY = (4, 5)
 BUCKETS_LOG2 = 20
@@ -246,10 +246,12 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     table = scratch.keep(rarity_table(sets), "rarity")
     rare = scratch.keep(prefixes(sets, table, similarity), "prefixes")
     scratch.drop(sets, table)
+    release(scratch.spark)
     posted = postings(rare)
     led = scratch.keep(followers(posted.filter(crowded(large_group)), similarity, large_group), "followers")
     found = candidates(posted, led, similarity, broadcast_rows)
     pairs = scratch.keep(found.groupBy("d", "l", "xd", "xl").agg(F.min("gap").alias("gap")), "pairs")
+    release(scratch.spark)
     wanted = scratch.keep(ends(pairs), "wanted")
     some = scratch.keep(sets_of(base, wanted, broadcast_rows), "wanted-sets")
     # one similar earlier line is enough, so the likeliest is verified first and the others only where it fails
