@@ -43,7 +43,7 @@ from curvemesh.llm.common import Scratch, release
 VOCAB = 1 << 18
 LOCAL_BIGRAMS = 3 << 20
 BITMAP_LOG2 = 27
-SHARDS = 64
+SHARD_BIGRAMS = 1 << 18
 _TOKENS = 400_000
 _COUNTED = 1_200_000
 _PUNCTUATION = bytes(32 if (33 <= i <= 47 or 58 <= i <= 64 or 91 <= i <= 96 or 123 <= i <= 126) else i for i in range(256))
@@ -111,20 +111,20 @@ class Vocabulary:
 
 
 def learn_vocabulary(texts: DataFrame, classes: int, size: int = VOCAB, fold: bool = True) -> Vocabulary:
-    """The most frequent words of ``texts(text, cls)``; counts of all rows, summed in each task first."""
-    names = [f"d{k}" for k in range(classes)]
+    """The most frequent words of ``texts(text, cls)``; counts of all rows, summed in each task first. Documents are counted only to compare classes."""
+    names = [f"d{k}" for k in range(classes)] if classes > 1 else []
 
     def run(batches):
         for batch in batches:
             cls = batch.column(1).to_numpy(zero_copy_only=False)
             for group in _chunked(batch.column(0), fold, _COUNTED):
                 u, n = np.unique(np.concatenate([h for _, h in group]), return_counts=True)
-                held = np.zeros((classes, len(u)), dtype=np.int64)
-                for i, h in group:
+                held = np.zeros((len(names), len(u)), dtype=np.int64)
+                for i, h in group if names else ():
                     held[int(cls[i]), np.searchsorted(u, np.unique(h))] += 1
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (u.view(np.int64), n.astype(np.int64), *held)], names=["word", "n", *names])
 
-    ddl = "word bigint, n bigint, " + ", ".join(f"{d} bigint" for d in names)
+    ddl = ", ".join(f"{c} bigint" for c in ("word", "n", *names))
     counts = texts.select("text", "cls").mapInArrow(run, ddl).groupBy("word").agg(F.sum("n").alias("n"), *[F.sum(d).alias(d) for d in names])
     top = counts.orderBy(F.desc("n"), "word").limit(size).toArrow()
     known = top.column("word").to_numpy().astype(np.int64).view(np.uint64)
@@ -309,7 +309,9 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
         if held + size > local_bigrams:
             break
         held, least = held + size, n
-    all_local = held == sum(size for _, size in levels)
+    away = sum(size for _, size in levels) - held
+    all_local = not away
+    shards = 1 << max(4, (away // SHARD_BIGRAMS).bit_length())
     first = deltas(table if all_local else table.filter(F.col("n") >= least) if held else table.filter("false")).toArrow()
     order = np.argsort(first.column("key").to_numpy())
     local_keys, local_delta = first.column("key").to_numpy()[order], first.column("delta").to_numpy()[order]
@@ -363,11 +365,11 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                 kept = batch.slice(first_row, last_row - first_row)
                 rid, first_rid = np.arange(row, row + len(group)), row
                 row += len(group)
-                yield message({"kind": np.ones(len(rid), dtype=np.int8), "shard": (rid % SHARDS).astype(np.int32), "rid": rid, "doc_id": kept.column(0), **{c: kept.column(2 + i) for i, c in enumerate(carry)}, "n_words": size, "add": base})
-                packed = list(pack((far >> 32) * span + (far & 0xFFFFFFFF), whose))
+                yield message({"kind": np.ones(len(rid), dtype=np.int8), "shard": (rid % shards).astype(np.int32), "rid": rid, "doc_id": kept.column(0), **{c: kept.column(2 + i) for i, c in enumerate(carry)}, "n_words": size, "add": base})
+                packed = list(pack((far >> 32) * span + (far & 0xFFFFFFFF), whose, shards))
                 if packed:
-                    shards, keys, owners = zip(*packed, strict=True)
-                    yield message({"kind": np.full(len(packed), 2, dtype=np.int8), "shard": np.array(shards, dtype=np.int32), "rid": np.full(len(packed), first_rid), "keys": list(keys), "values": list(owners)})
+                    at, keys, owners = zip(*packed, strict=True)
+                    yield message({"kind": np.full(len(packed), 2, dtype=np.int8), "shard": np.array(at, dtype=np.int32), "rid": np.full(len(packed), first_rid), "keys": list(keys), "values": list(owners)})
 
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"), *carry)
     schema = T.StructType([T.StructField("kind", T.ByteType()), T.StructField("shard", T.IntegerType()), T.StructField("rid", T.LongType()), T.StructField("doc_id", T.LongType()), *(rows.schema[c] for c in carry),
@@ -382,10 +384,10 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     def pack_table(batches):
         for batch in batches:
             key = batch.column(0).to_numpy()
-            packed = list(pack((key >> 32) * span + (key & 0xFFFFFFFF), batch.column(1).to_numpy()))
+            packed = list(pack((key >> 32) * span + (key & 0xFFFFFFFF), batch.column(1).to_numpy().astype(np.float32), shards))
             if packed:
-                shards, keys, deltas = zip(*packed, strict=True)
-                yield message({"kind": np.zeros(len(packed), dtype=np.int8), "shard": np.array(shards, dtype=np.int32), "keys": list(keys), "values": list(deltas)})
+                at, keys, parts = zip(*packed, strict=True)
+                yield message({"kind": np.zeros(len(packed), dtype=np.int8), "shard": np.array(at, dtype=np.int32), "keys": list(keys), "values": list(parts)})
 
     def look_up(batches):
         """Rows of a shard in order: the table's parts, documents, packed bigrams."""
@@ -398,7 +400,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                 if at != shard:
                     shard, parts, table_ = at, [], None
                 if kind == 0:
-                    parts.append((unpack(keys), np.frombuffer(values)))
+                    parts.append((unpack(keys), np.frombuffer(values, dtype=np.float32).astype(np.float64)))
                     continue
                 if table_ is None:
                     k = np.concatenate([p[0] for p in parts]) if parts else np.zeros(0, dtype=np.int64)
@@ -432,11 +434,11 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     return sums.drop("rid")
 
 
-def pack(keys: np.ndarray, values: np.ndarray):
+def pack(keys: np.ndarray, values: np.ndarray, shards: int):
     """``(shard, keys, values)`` for each shard that has some: keys in order, as differences of four bytes where those are enough."""
     if not len(keys):
         return
-    shard = (keys.view(np.uint64) * _MIX) >> np.uint64(64 - SHARDS.bit_length() + 1)
+    shard = (keys.view(np.uint64) * _MIX) >> np.uint64(65 - shards.bit_length())
     order = np.lexsort((keys, shard))
     keys, values, shard = keys[order], values[order], shard[order]
     at = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
