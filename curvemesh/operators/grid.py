@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from curvemesh.functions.curves import curve_key
 from curvemesh.spec import GridSpec
 
+MAX_ELLIPSES = 10_000
+
 
 def idiv(a: Column, b) -> Column:
     """Integer quotient, towards minus infinity."""
@@ -38,11 +40,13 @@ def mesh_from(df: DataFrame, x: Column, y: Column, weight: Column | None = None,
 def continents(spark: SparkSession, nation: DataFrame, nx: int, ny: int) -> DataFrame:
     """``(x, y)`` of ocean points: those in none of the ellipses that stand for nations.
 
-    Integer arithmetic throughout. The ellipses are broadcast (one row a nation, at most 10,000) into an
+    Integer arithmetic throughout. The ellipses are broadcast (one row a nation; more than 10,000 are an error) into an
     anti join, so land is never materialised.
     """
+    if nation.limit(MAX_ELLIPSES + 1).count() > MAX_ELLIPSES:
+        raise ValueError(f"more than {MAX_ELLIPSES} ellipses")
     k, r = F.col("n_nationkey").cast("bigint"), F.col("n_regionkey").cast("bigint")
-    land = nation.limit(10_000).select(
+    land = nation.select(
         idiv((r * 19 + 8 + k * 7 % 13) * nx, 100).alias("cx"), idiv((k * 29 % 89 + 6) * ny, 100).alias("cy"),
         idiv((k % 4 + 5) * nx, 100).alias("rx"), idiv((k % 4 + 6) * ny, 100).alias("ry"),
     )

@@ -98,12 +98,13 @@ def precondition(a: DataFrame, kind: str) -> DataFrame:
     return diag.select("id", (F.lit(1.0) if kind == "none" else F.lit(1.0) / F.col("d")).alias("m"))
 
 
-def _apply(a: DataFrame, state: DataFrame, kind: str, source: str, name: str) -> DataFrame:
+def _apply(a: DataFrame, state: DataFrame, kind: str, source: str, name: str, report: SolveReport) -> DataFrame:
     """Adds ``name`` = M⁻¹ ``source``. The polynomial is (2 − D⁻¹A) D⁻¹, one more product and no reduction."""
     base = state.withColumn(name, F.col("m") * F.col(source))
     if kind != "poly":
         return base
     base = cut(base)
+    report.matvecs += 1
     more = matvec_rows(a, base.select("id", F.col(name).alias("value"))).select(F.col("id").alias("qid"), F.col("value").alias("q"))
     return base.join(more, F.col("id") == F.col("qid")).withColumn(name, F.col(name) * 2 - F.col("m") * F.col("q")).drop("q", "qid")
 
@@ -138,7 +139,7 @@ def pcg(a: DataFrame, b: DataFrame, tol: float = 1e-8, max_iter: int = 200, vari
     if variant == "single":
         gamma_old = alpha = None
         while report.iterations < max_iter:
-            state = cut(with_product(cut(_apply(a, state, precond, "r", "u")), "u", "w"))
+            state = cut(with_product(cut(_apply(a, state, precond, "r", "u", report)), "u", "w"))
             dots = reduce(state, g=r * u, d=w * u, rr=r * r)
             start = dots["rr"] if start is None else start
             report.residuals.append(dots["rr"] ** 0.5)
@@ -151,7 +152,7 @@ def pcg(a: DataFrame, b: DataFrame, tol: float = 1e-8, max_iter: int = 200, vari
             state = state.select("id", "m", (F.col("x") + alpha * p).alias("x"), (r - alpha * F.col("s")).alias("r"), "p", "s")
             report.iterations += 1
     else:
-        state = cut(_apply(a, state, precond, "r", "z"))
+        state = cut(_apply(a, state, precond, "r", "z", report))
         dots = reduce(state, g=r * z, rr=r * r)
         start, gamma = dots["rr"], dots["g"]
         state = state.withColumn("p", z)
@@ -160,7 +161,7 @@ def pcg(a: DataFrame, b: DataFrame, tol: float = 1e-8, max_iter: int = 200, vari
             state = cut(with_product(cut(state), "p", "q"))
             alpha = gamma / reduce(state, pq=p * q)["pq"]
             state = state.select("id", "m", (F.col("x") + alpha * p).alias("x"), (r - alpha * q).alias("r"), "p", "s")
-            state = cut(_apply(a, state, precond, "r", "z"))
+            state = cut(_apply(a, state, precond, "r", "z", report))
             dots = reduce(state, g=r * z, rr=r * r)
             beta, gamma = dots["g"] / gamma, dots["g"]
             state = state.withColumn("p", z + beta * p)

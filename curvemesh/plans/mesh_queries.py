@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from curvemesh.functions import curves, motifs
 from curvemesh.operators import grid, halo, measure, partition, torus
 from curvemesh.plans import sqlgen as q
+from curvemesh.scratch import cut
 from curvemesh.sources.tables import mesh_size, table
 from curvemesh.spec import CurveSpec, GridSpec
 
@@ -156,8 +159,16 @@ def sfc_points(spark, sf, bsx, bsy, b=1, p=None) -> DataFrame:
     return partition.assign(mask(spark, sf), sfc(spark, sf, bsx, bsy, b, p), spec_for(sf, bsx, bsy))
 
 
-def cart_points(spark, sf, px=20, py=16, numbering="x") -> DataFrame:
+def cart_counts(sf) -> tuple[int, int]:
+    """Processors along each axis: blocks of 18x15 points at every size of the mesh, so that their number compares with the curve's."""
     nx, ny = mesh_size(sf)
+    return nx // 18, ny // 15
+
+
+def cart_points(spark, sf, px=None, py=None, numbering="x") -> DataFrame:
+    nx, ny = mesh_size(sf)
+    if px is None:
+        px, py = cart_counts(sf)
     return partition.cartesian(mask(spark, sf), nx, ny, px, py, numbering)
 
 
@@ -195,6 +206,16 @@ def _table1_sql(nx, ny, sizes) -> str:
 
 
 query("table1_fine", _table1_sql(NX, NY, FINE))(lambda s, sf: grid.block_table(mask(s, sf, 360, 240), 360, 240, FINE))
+FULL = [(144, 96), (120, 80), (90, 60), (72, 48), (60, 40), (48, 32), (45, 30), (36, 24), (30, 20), (24, 16), (18, 12), (15, 10), (12, 8)]
+
+
+@query("table1_full", _table1_sql(3600, 2400, FULL))
+def table1_full(spark, sf):
+    """All block sizes of the full mesh. Every size is a multiple of 3x2, so the points are reduced to such cells before they meet the sizes."""
+    cells = mask(spark, sf, 3600, 2400).select((grid.idiv(F.col("x"), 3) * 3).alias("x"), (grid.idiv(F.col("y"), 2) * 2).alias("y")).distinct()
+    return grid.block_table(cells, 3600, 2400, FULL)
+
+
 query("table1_coarse", _table1_sql(320, 384, COARSE))(lambda s, sf: grid.block_table(mask(s, sf, 320, 384), 320, 384, COARSE))
 query("table1_embeddings", "with m as (select distinct cast(floor((e[1] + 0.5) * 40) as bigint) as x, cast(floor((e[2] + 0.5) * 40) as bigint) as y from (select list_transform(embedding, lambda v: cast(v as double)) as e from embeddings))"
       + " union all ".join(f" select {a} as bsx, {a} as bsy, {40 // a} as side, count(*) as nblocks, 100.0::double * ({(40 // a) ** 2} - count(*)) / {(40 // a) ** 2} as pct_land, {n} as n, {m} as m, {p} as p from (select distinct x // {a}, y // {a} from m)" for a, n, m, p in ((1, 3, 0, 1), (2, 2, 0, 1), (4, 1, 0, 1))))(
@@ -376,8 +397,7 @@ NODES = DIMS[0] * DIMS[1] * DIMS[2]
 def messages_for(spark, sf, kind="sfc"):
     if kind == "sfc":
         return halo.messages(cross_edges(spark, sf))
-    nx, ny = mesh_size(sf)
-    return halo.messages(_edges(cart_points(spark, sf, numbering=kind), nx // 20, ny // 16))
+    return halo.messages(_edges(cart_points(spark, sf, numbering=kind), 18, 15))
 
 
 def dims_for(sf):
@@ -403,7 +423,7 @@ query("injected_avg", MSG + ROUTE + f"select sum(packets) / {NODES}::double as i
 query("link_load", MSG + LOAD + "select * from load")(lambda s, sf: torus.link_load(routes_for(s, sf), dims_for(sf)))
 query("link_load_adaptive", MSG + ROUTE + "select cast(sum(packets * (abs(dx) + abs(dy) + abs(dz)) * 6) as bigint) as all_sixths from route")(
     lambda s, sf: torus.link_load(routes_for(s, sf), dims_for(sf), "adaptive", 64).agg(F.sum("packets").alias("all_sixths")))
-query("packet_total", MSG + LOAD + f"select sum(packets) / {NODES}::double as sigma from load")(lambda s, sf: torus.link_load(routes_for(s, sf), dims_for(sf)).agg((F.sum("packets") / NODES).alias("sigma")))
+query("packet_total", MSG + LOAD + f"select sum(packets) / {NODES}::double as sigma from load")(lambda s, sf: torus.link_load(routes_for(s, sf), dims_for(sf)).agg((F.sum("packets") / math.prod(dims_for(sf))).alias("sigma")))
 query("link_max", MSG + LOAD + "select direction, max(packets) as max_packets, cast(sum(packets) as bigint) as all_packets from load group by 1")(lambda s, sf: torus.link_max(torus.link_load(routes_for(s, sf), dims_for(sf))))
 SUMMARY = f"select count(*) as n_messages, sum(packets) / {NODES}::double as i_avg, sum(packets * (abs(dx) + abs(dy) + abs(dz))) / {NODES}::double as sigma, sum(packets * (abs(dx) + abs(dy) + abs(dz))) / sum(packets)::double as mean_hops, max(abs(dx) + abs(dy) + abs(dz)) as max_hops from route where dx <> 0 or dy <> 0 or dz <> 0"
 query("mean_hops", MSG + ROUTE + SUMMARY)(lambda s, sf: torus.network_summary(routes_for(s, sf), dims_for(sf)))
@@ -411,9 +431,9 @@ query("hop_max", MSG + ROUTE + "select src, dst, abs(dx) + abs(dy) + abs(dz) as
 query("torus_diameter", "select a as nx, b as ny, c as nz, a // 2 + b // 2 + c // 2 as diameter from (values (8, 8, 4), (32, 32, 16), (16, 16, 8)) t(a, b, c)")(
     lambda s, sf: s.createDataFrame([(*d, torus.diameter(d)) for d in ((8, 8, 4), (32, 32, 16), (16, 16, 8))], "nx int, ny int, nz int, diameter int"))
 query("hotspots", MSG + LOAD + "select * from load where packets * 100 >= (select max(packets) from load) * 90")(lambda s, sf: torus.hotspots(torus.link_load(routes_for(s, sf), dims_for(sf))))
-query("fig5_hotspots", MSG + LOAD + "select direction, count(*) as n_hot from load where packets * 100 >= (select max(packets) from load) * 70 group by 1")(
-    lambda s, sf: torus.hotspots(torus.link_load(routes_for(s, sf), dims_for(sf)), 70).groupBy("direction").agg(F.count("*").alias("n_hot")))
-query("hotspot_regions")(lambda s, sf: torus.hotspot_regions(torus.link_load(routes_for(s, sf), dims_for(sf)), dims_for(sf), 70))
+query("fig5_hotspots", MSG + LOAD + "select direction, count(*) as n_hot from load where packets * 100 >= (select max(packets) from load) * 90 group by 1")(
+    lambda s, sf: torus.hotspots(torus.link_load(routes_for(s, sf), dims_for(sf)), 90).groupBy("direction").agg(F.count("*").alias("n_hot")))
+query("hotspot_regions")(lambda s, sf: torus.hotspot_regions(torus.link_load(routes_for(s, sf), dims_for(sf)), dims_for(sf), 90))
 query("message_histogram", MSG + "select bytes // 64 * 64 as bucket, count(*) as n_messages, cast(sum(bytes) as bigint) as bytes from msg group by 1")(lambda s, sf: torus.message_histogram(messages_for(s, sf)))
 query("reduction_model", "select cast(n as int) as nprocs, cast(ceil(log2(n)) as bigint) as tree_steps, round(1.5 * pow(n, 1.0 / 3.0), 6) as torus_hops from (values (512), (7545), (9658), (28972), (32000)) t(n)")(
     lambda s, sf: measure.reduction_model(s, [512, 7545, 9658, 28972, 32000]))
@@ -444,9 +464,14 @@ def _config(spark, sf, bsx, bsy, b, name):
 
 
 def _cart_stats(spark, sf):
-    nx, ny = mesh_size(sf)
-    pts = cart_points(spark, sf)
-    return run_stats(halo.spcv_1d(pts, _edges(pts, nx // 20, ny // 16)), "CART+1D", 320)
+    """Both runs on one cartesian partition: land-free, and padded, where every block sends its whole ring of two."""
+    px, py = cart_counts(sf)
+    pts = cut(cart_points(spark, sf), "cart")
+    per_part = cut(halo.spcv_1d(pts, _edges(pts, 18, 15)), "cart-volume")
+    one = run_stats(per_part, "CART+1D", px * py)
+    ring = F.lit(grid.ring(18, 15, 2) * 8)
+    padded = run_stats(per_part, "CART+2D", px * py).select("config", "nprocs", "avg_active", "max_active", "lb_active", ring.cast("double").alias("avg_spcv"), ring.cast("bigint").alias("max_spcv"), F.lit(0.0).alias("lb_spcv"))
+    return _union([padded, one])
 
 
 def _stats_sql(*ctes, config, n=None):
@@ -459,7 +484,8 @@ def _sfc_sql(bsx, bsy, b, name):
 
 T3 = [(12, 8, 2, "SFC+1D 12x8x2"), (18, 12, 1, "SFC+1D 18x12x1")]
 T5 = [(36, 24, 1, "36x24x1"), (24, 16, 2, "24x16x2"), (18, 12, 3, "18x12x3")]
-query("table3", " union all ".join(f"select * from ({x})" for x in [_stats_sql(*CART, config="CART+1D", n=320), *[_sfc_sql(*t) for t in T3]]))(lambda s, sf: _union([_cart_stats(s, sf), *[_config(s, sf, *t) for t in T3]]))
+CART2D_SQL = _stats_sql(*CART, config="CART+2D", n=320).replace("from vol", "from (select n_active, 8 * (22 * 19 - 18 * 15) as spcv from vol)").replace("sum(spcv) / 320::double as avg_spcv", "max(spcv)::double as avg_spcv").replace("(max(spcv) - sum(spcv) / 320::double) / (sum(spcv) / 320::double) as lb_spcv", "0::double as lb_spcv")
+query("table3", " union all ".join(f"select * from ({x})" for x in [CART2D_SQL, _stats_sql(*CART, config="CART+1D", n=320), *[_sfc_sql(*t) for t in T3]]))(lambda s, sf: _union([_cart_stats(s, sf), *[_config(s, sf, *t) for t in T3]]))
 query("table5", " union all ".join(f"select * from ({_sfc_sql(*t)})" for t in T5))(lambda s, sf: _union([_config(s, sf, *t) for t in T5]))
 query("nactive_stats", f"select config, nprocs, avg_active, max_active from ({_sfc_sql(*T3[1])})")(lambda s, sf: _config(s, sf, *T3[1]).select("config", "nprocs", "avg_active", "max_active"))
 query("spcv_stats", f"select config, nprocs, avg_spcv, max_spcv from ({_sfc_sql(*T3[1])})")(lambda s, sf: _config(s, sf, *T3[1]).select("config", "nprocs", "avg_spcv", "max_spcv"))

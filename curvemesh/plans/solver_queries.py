@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from curvemesh.operators import grid, solver, step
+from curvemesh.operators import grid, partition, solver, step
 from curvemesh.plans import sqlgen as q
 from curvemesh.sources.tables import table
+from curvemesh.spec import GridSpec
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -91,13 +92,13 @@ def precond_compare(spark, sf):
     return spark.createDataFrame(rows, "precond string, iterations int, reductions int, matvecs int")
 
 
-@query("pcg_cost", "select * from (values ('single', 6, 7), ('classic', 6, 13)) t(variant, iterations, reductions)")
+@query("pcg_cost", "select * from (values ('single', 6, 6), ('classic', 6, 13)) t(variant, iterations, reductions)")
 def pcg_cost(spark, sf):
-    """Reductions of six iterations: one each and one at the start, or two each and one."""
+    """Reductions of six iterations without a closing check: one each, or two each and one at the start."""
     rows = []
     for variant in ("single", "classic"):
         _, r = solver.pcg(operator(spark, sf), _ramp(spark, sf), 0.0, 6, variant)
-        rows.append((variant, r.iterations, r.reductions + (variant == "single")))
+        rows.append((variant, r.iterations, r.reductions))
     return spark.createDataFrame(rows, "variant string, iterations int, reductions int")
 
 
@@ -109,11 +110,18 @@ def pcg_residuals(spark, sf):
 
 @query("solver_configs", MV.replace("select row_id as id, cast(sum(coef * (col_id * 7 % 101)) as bigint) as value from op group by 1", "select c as config, cast(sum(v * (id % 97)) as bigint) as checksum from (select row_id as id, sum(coef * (col_id * 7 % 101)) as v from op group by 1), (values ('CART+2D'), ('CART+1D'), ('SFC+1D')) t(c) group by c"))
 def solver_configs(spark, sf):
-    """The three configurations give one product."""
-    got = {"CART+2D": QUERIES["matvec_2d"], "CART+1D": QUERIES["matvec_packed"], "SFC+1D": QUERIES["matvec_1d"]}
+    """The three configurations give one product: padded blocks, and packed rows on a cartesian and on a curve partition."""
+    pts = points(spark, sf)
+    ident = (F.col("y") * NX + F.col("x")).cast("bigint").alias("id")
+    spec = GridSpec(NX, NY, 3, 2)
+    along = partition.cut_equal(partition.curve_rank(grid.block_histogram(pts.select("x", "y"), spec), spec.curve()), 16)
+    parts = {"CART+1D": partition.cartesian(pts, NX, NY, 4, 4), "SFC+1D": partition.assign(pts.select("x", "y"), along, spec)}
+    got = {"CART+2D": QUERIES["matvec_2d"](spark, sf)}
+    for name, p in parts.items():
+        got[name] = _whole(solver.matvec_packed(operator(spark, sf), vector(spark, sf), p.select(ident, "part")))
     out = None
-    for name, f in got.items():
-        one = f(spark, sf).agg(F.sum(F.col("value") * (F.col("id") % 97)).alias("checksum")).select(F.lit(name).alias("config"), "checksum")
+    for name, product in got.items():
+        one = product.agg(F.sum(F.col("value") * (F.col("id") % 97)).alias("checksum")).select(F.lit(name).alias("config"), "checksum")
         out = one if out is None else out.union(one)
     return out
 

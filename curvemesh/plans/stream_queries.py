@@ -68,7 +68,8 @@ def stream_late(spark, sf):
 @query("stream_static_parts", "select user_id // 10 as part, count(*) as n from events group by 1")
 def stream_static_parts(spark, sf):
     """A stream joined with a static table of parts (one row a part range, broadcast)."""
-    parts = spark.range(0, 100_000).select(F.col("id").alias("part"), (F.col("id") * 10).alias("lo"))
+    top = table(spark, sf, "events").agg(F.max("user_id").alias("top")).first().top or 0
+    parts = spark.range(0, top // 10 + 1).select(F.col("id").alias("part"), (F.col("id") * 10).alias("lo"))
     joined = stream(spark, sf).withColumn("lo_", F.floor(F.col("user_id") / 10) * 10).join(parts, F.col("lo_") == F.col("lo"))
     return windows.drain(joined.groupBy("part").agg(F.count("*").alias("n")), "complete")
 
