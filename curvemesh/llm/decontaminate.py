@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 ERROR_SHARE = 0.05
-MIN_CHARS = 40
+SHORT_CHARS = 40
 BLOCK_CHARS = 8_000_000
 
 
@@ -31,6 +31,7 @@ class Item:
     item_id: int
     text: str
     budget: int
+    short: bool = False  # found only unchanged and between word borders
 
 
 def cut(text: str, pieces: int) -> list[tuple[int, str]]:
@@ -92,17 +93,22 @@ class Matcher:
             return []
         text = normalise(raw)
         windows: dict[int, list[list[int]]] = {}
+        whole: dict[int, int] = {}
         for end, (size, where) in self.automaton.iter(text):
             for k, offset in where:
                 item = self.items[k]
                 start = end + 1 - size - offset
+                if item.short:
+                    if not (start and text[start - 1].isalnum()) and not text[end + 1 : end + 2].isalnum():
+                        whole.setdefault(k, end + 1)
+                    continue
                 lo, hi = max(0, start - item.budget), min(len(text), start + len(item.text) + item.budget)
                 spans = windows.setdefault(k, [])
                 if spans and lo <= spans[-1][1] and lo >= spans[-1][0] - item.budget:
                     spans[-1] = [min(lo, spans[-1][0]), max(hi, spans[-1][1])]
                 else:
                     spans.append([lo, hi])
-        out = []
+        out = [(self.items[k].item_id, 0, end) for k, end in whole.items()]
         for k, spans in windows.items():
             item, best = self.items[k], None
             for lo, hi in spans:
@@ -119,22 +125,23 @@ class Matcher:
         return out
 
 
-def load_items(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text", error_share: float = ERROR_SHARE, min_chars: int = MIN_CHARS, block_chars: int = BLOCK_CHARS):
+def load_items(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text", error_share: float = ERROR_SHARE, short_chars: int = SHORT_CHARS, block_chars: int = BLOCK_CHARS):
     """Blocks of items, each of at most ``block_chars`` characters (or one longer item), read one at a time.
 
-    Items shorter than ``min_chars`` after normalisation are too common to mean a
-    leak and take no part, nor do null items. Items repeated under several ids all count.
+    Items shorter than ``short_chars`` after normalisation must occur unchanged and between word borders. Null and blank
+    texts are no items; a null id is one like any other; items repeated under several ids all count.
     """
     block, held = [], 0
     rows = benchmark.select(F.col(id_col).cast("bigint").alias("item_id"), F.col(text_col).alias("text"))
-    for row in rows.filter("item_id is not null and text is not null").orderBy("item_id", "text").toLocalIterator():
+    for row in rows.filter("text is not null").orderBy("item_id", "text").toLocalIterator():
         text = normalise(row.text)
-        if len(text) < min_chars:
+        if not text:
             continue
         if block and held + len(text) > block_chars:
             yield block
             block, held = [], 0
-        block.append(Item(row.item_id, text, int(len(text) * error_share)))
+        short = len(text) < short_chars
+        block.append(Item(row.item_id, text, 0 if short else int(len(text) * error_share), short))
         held += len(text)
     if block:
         yield block

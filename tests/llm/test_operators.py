@@ -341,6 +341,13 @@ def test_decontamination(spark, docs):
     assert decontaminate.matches(docs, bench.filter("false")).count() == 0 and decontaminate.matches(docs.filter("false"), bench).count() == 0
 
 
+def test_decontamination_of_short_and_odd_items(spark, docs):
+    bench = spark.createDataFrame([(1, "two words"), (2, " B  c "), (3, "wo"), (None, "one"), (4, "  "), (5, None), (6, "four five six seven"), (7, "FOUR five six seven")], "item_id bigint, text string")
+    got = sorted(((r.doc_id, r.item_id, r.distance) for r in decontaminate.matches(docs, bench).collect()), key=str)
+    want = [(4, 1, 0), (5, 2, 0), (6, 2, 0), (3, None, 0), (3, None, 0), (11, None, 0), (None, 6, 0), (None, 7, 0)]
+    assert got == sorted(want, key=str)  # null ids, repeated rows and repeated items each count; "wo" is only a part of a word
+
+
 def brute_kneser_ney(trusted, texts):
     """Perplexities by plain dictionaries: interpolated bigrams over continuation counts over a uniform floor."""
     split = lambda t: (t or "").split()
