@@ -167,7 +167,8 @@ def followers(posted: DataFrame, t: tuple[int, int], large_group: int) -> DataFr
 def candidates(posted: DataFrame, led: DataFrame, t: tuple[int, int], broadcast_rows: int) -> DataFrame:
     """Pairs ``(d, l, xd, xl, gap)`` of a line and an earlier one that pass the filters; postings that follow a leader meet that one only."""
     away = broadcast_if(led.select(F.col("tok").alias("gt"), F.col("d").alias("gd"), F.col("ln").alias("gl")), broadcast_rows)
-    dealt = posted.repartition("tok")  # one shuffle for both sides
+    # one shuffle for both sides, in the session's full number of partitions: merged ones would need large sorts in memory
+    dealt = posted.repartition(int(posted.sparkSession.conf.get("spark.sql.shuffle.partitions")), "tok")
     # an anti join would be pushed below the shuffle, which would then be made twice
     probe = dealt.join(away, (F.col("tok") == F.col("gt")) & (F.col("d") == F.col("gd")) & (F.col("ln") == F.col("gl")), "left").filter("gt is null").select(*_POSTING)
     return meet(probe, dealt, t).unionByName(led.select("d", "l", "xd", "xl", "gap"))
