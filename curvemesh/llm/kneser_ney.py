@@ -1,15 +1,15 @@
 """Bigram models with modified Kneser-Ney smoothing, counted and applied at scale.
 
 Words are runs between white space, or, folded, lower-cased runs between white space and
-ASCII punctuation. A vocabulary of the
-``vocab_size`` most frequent words gets integer ids, all others share one id, as is
-usual for word models, so a bigram is one exact 64-bit key.
+ASCII punctuation. The ``vocab_size`` most frequent words get integer ids, so a bigram
+of two of them is one exact 64-bit key. Every other word that the texts hold keeps a code of its own, 63 bits of its hash,
+and so does every bigram with such a word. How many of them there are is not bounded: what a model knows of them stays in tables.
 
 An interpolated back-off model is a sum of table entries in log space: for a bigram
 that the model has seen, ``log p(w|h)``; else ``log gamma(h) + log p(w)``. So a text
 scores the sum of its per-word entries plus, for seen bigrams, a correction
-``delta``. The per-word tables are bounded by the vocabulary and go to every task.
-Of the corrections only the at most ``local_bigrams`` most frequent do; the others stay
+``delta``. The per-word entries of the frequent words go to every task; a rare word is first scored as an unseen one, and what it
+differs by is one more correction. Of the corrections only the at most ``local_bigrams`` most frequent do; the others stay
 in a sharded table that the texts' bigrams are sent to. A bit map of fixed
 size tells which bigrams may be in that table, so the rest is never sent. This also takes
 the hot keys out of the join. What is sent is packed: one row for each shard and some hundred thousand words of text,
@@ -48,6 +48,9 @@ _TOKENS = 400_000
 _COUNTED = 1_200_000
 _PUNCTUATION = bytes(32 if (33 <= i <= 47 or 58 <= i <= 64 or 91 <= i <= 96 or 123 <= i <= 126) else i for i in range(256))
 _MIX = np.uint64(0x9E3779B97F4A7C15)
+_MIX_WORD = np.uint64(0xC2B2AE3D27D4EB4F)
+_RARE = np.uint64(1 << 63)
+_AMID, _LAST = 1 << 62, (1 << 62) + 1  # in place of a word's follower: any one, or the end of the text
 
 
 def words(text: str | None, fold: bool = True) -> list[bytes]:
@@ -74,12 +77,21 @@ def _chunked(texts, fold: bool, tokens: int = _TOKENS):
         yield group
 
 
+def mixed(c: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """Negative keys of pairs of codes with a rare word among them."""
+    x = c.astype(np.uint64) * _MIX + w.astype(np.uint64) * _MIX_WORD
+    x = (x ^ (x >> np.uint64(32))) * _MIX
+    return ((x ^ (x >> np.uint64(29))) | _RARE).view(np.int64)
+
+
 @dataclass
 class Vocabulary:
-    """Sorted word hashes; ids are positions, then one for unknown words and one for the start of a text."""
+    """Sorted hashes of the frequent words; ids are positions, then one for unseen words and one for the start of a text.
+    Every other word has a negative code."""
 
     known: np.ndarray
     fold: bool = True
+    rare: int = 0  # how many other words the texts hold
     docs: np.ndarray | None = None  # documents that hold each id, one row a class
 
     @property
@@ -95,23 +107,24 @@ class Vocabulary:
         return len(self.known) + 2
 
     def ids(self, h: np.ndarray) -> np.ndarray:
+        other = (h | _RARE).view(np.int64)
         if not len(self.known):
-            return np.full(len(h), self.unknown, dtype=np.int64)
+            return other
         at = np.searchsorted(self.known, h)
         at[at == len(self.known)] = 0
-        return np.where(self.known[at] == h, at, self.unknown)
+        return np.where(self.known[at] == h, at, other)
 
     def keys(self, h: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Context and word ids and packed bigrams of texts laid end to end; ``offsets`` are the starts of non-empty texts."""
+        """Context and word codes and bigram keys of texts laid end to end; ``offsets`` are the starts of non-empty texts."""
         w = self.ids(h)
         c = np.empty_like(w)
         c[1:] = w[:-1]
         c[offsets] = self.start
-        return c, w, (c << 32) | w
+        return c, w, np.where((c >= 0) & (w >= 0), (c << 32) | w, mixed(c, w))
 
 
-def learn_vocabulary(texts: DataFrame, classes: int, size: int = VOCAB, fold: bool = True) -> Vocabulary:
-    """The most frequent words of ``texts(text, cls)``; counts of all rows, summed in each task first. Documents are counted only to compare classes."""
+def learn_vocabulary(texts: DataFrame, classes: int, scratch: Scratch, size: int = VOCAB, fold: bool = True) -> tuple[Vocabulary, DataFrame]:
+    """The most frequent words of ``texts(text, cls)``, and a table of all words; counts of all rows, summed in each task first. Documents are counted only to compare classes."""
     names = [f"d{k}" for k in range(classes)] if classes > 1 else []
 
     def run(batches):
@@ -125,16 +138,16 @@ def learn_vocabulary(texts: DataFrame, classes: int, size: int = VOCAB, fold: bo
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (u.view(np.int64), n.astype(np.int64), *held)], names=["word", "n", *names])
 
     ddl = ", ".join(f"{c} bigint" for c in ("word", "n", *names))
-    counts = texts.select("text", "cls").mapInArrow(run, ddl).groupBy("word").agg(F.sum("n").alias("n"), *[F.sum(d).alias(d) for d in names])
+    counts = scratch.keep(texts.select("text", "cls").mapInArrow(run, ddl).groupBy("word").agg(F.sum("n").alias("n"), *[F.sum(d).alias(d) for d in names]), "words")
     top = counts.orderBy(F.desc("n"), "word").limit(size).toArrow()
     known = top.column("word").to_numpy().astype(np.int64).view(np.uint64)
     order = np.argsort(known)
     docs = np.array([np.append(top.column(d).to_numpy()[order], [0, 0]) for d in names], dtype=np.float64)
-    return Vocabulary(known[order], fold, docs)
+    return Vocabulary(known[order], fold, counts.count() - len(known), docs), counts
 
 
 def count_bigrams(texts: DataFrame, vocabulary: Vocabulary, classes: int) -> DataFrame:
-    """``(key, n0, n1, ...)`` over ``texts(text, cls)``: occurrences of each bigram by class."""
+    """``(key, h, w, n0, n1, ...)`` over ``texts(text, cls)``: occurrences of each bigram by class; ``h`` and ``w`` are 0 where the key holds them."""
     shipped = texts.sparkSession.sparkContext.broadcast(vocabulary)
     names = [f"n{k}" for k in range(classes)]
 
@@ -147,12 +160,14 @@ def count_bigrams(texts: DataFrame, vocabulary: Vocabulary, classes: int) -> Dat
                     own = [h for i, h in group if len(h) and cls[i] == k]
                     if own:
                         starts = np.cumsum([0] + [len(h) for h in own[:-1]])
-                        u, n = np.unique(v.keys(np.concatenate(own), starts)[2], return_counts=True)
+                        h, w, key = v.keys(np.concatenate(own), starts)
+                        u, at, n = np.unique(key, return_index=True, return_counts=True)
                         zero = np.zeros(len(u), dtype=np.int64)
-                        yield pa.RecordBatch.from_arrays([pa.array(u)] + [pa.array(n.astype(np.int64) if j == k else zero) for j in range(classes)], names=["key", *names])
+                        ends = [np.where(u < 0, x[at], 0) for x in (h, w)]
+                        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (u, *ends)] + [pa.array(n.astype(np.int64) if j == k else zero) for j in range(classes)], names=["key", "h", "w", *names])
 
-    ddl = "key bigint, " + ", ".join(f"{n} bigint" for n in names)
-    return texts.select("text", "cls").mapInArrow(run, ddl).groupBy("key").agg(*[F.sum(n).alias(n) for n in names])
+    ddl = "key bigint, h bigint, w bigint, " + ", ".join(f"{n} bigint" for n in names)
+    return texts.select("text", "cls").mapInArrow(run, ddl).groupBy("key").agg(F.max("h").alias("h"), F.max("w").alias("w"), *[F.sum(n).alias(n) for n in names])
 
 
 def discounts(n1: float, n2: float, n3: float, n4: float) -> np.ndarray:
@@ -183,6 +198,7 @@ class Model:
     vocabulary: Vocabulary
     tables: list[Tables]
     counts: DataFrame
+    rare: DataFrame | None = None  # (key, x0, x1, ...): corrections by class of bigrams with rare words and of the words themselves
 
     def delta(self, keys: np.ndarray, n: list[np.ndarray], k: int) -> np.ndarray:
         """Correction of seen bigrams under class ``k``; 0 where the class hasn't seen them."""
@@ -203,76 +219,223 @@ def g_statistic(x1: np.ndarray, n1: np.ndarray, x0: np.ndarray, n0: np.ndarray)
     return 2 * out
 
 
-def _lower(a: np.ndarray, below: np.ndarray, own: np.ndarray | None = None) -> np.ndarray:
-    """Distribution from continuation counts, interpolated with ``below``; words outside ``own`` have no mass of their own."""
-    d = discounts(*[float((a == i).sum()) for i in (1, 2, 3, 4)])
-    total = a.sum()
-    if not total:
-        return below
-    kept = discounted(a, d) / total
-    if own is not None:
-        kept = np.where(own, kept, 0.0)
-    return kept + (1.0 - kept.sum()) * below
+def cut(n, d: np.ndarray):
+    """``discounted`` as an expression."""
+    return F.when(n <= 0, 0.0).when(n == 1, 1 - float(d[1])).when(n == 2, 2 - float(d[2])).otherwise(n - float(d[3]))
+
+
+def _spread(frame: DataFrame, column: str, own: str = "true"):
+    """Sum and counts of counts of a column over rare words."""
+    c = F.when(F.expr(own), F.col(column)).otherwise(0)
+    return [F.coalesce(F.sum(c), F.lit(0)).alias(f"{column}_sum"), *[F.count_if(c == i).alias(f"{column}_{i}") for i in (1, 2, 3, 4)], F.count_if(c > 2).alias(f"{column}_more")]
+
+
+@dataclass
+class Level:
+    """A distribution from continuation counts: discounted shares and what they leave to the level below."""
+
+    d: np.ndarray
+    total: float
+    rest: float
+
+    @staticmethod
+    def of(a: np.ndarray, rare: dict, column: str, own: np.ndarray | None = None, rare_own: dict | None = None) -> Level:
+        """From the counts of the frequent words and the ``_spread`` of the rare ones; words outside ``own`` have no mass of their own."""
+        d = discounts(*[float((a == i).sum() + rare.get(f"{column}_{i}", 0)) for i in (1, 2, 3, 4)])
+        total = float(a.sum() + rare.get(f"{column}_sum", 0))
+        kept = discounted(a if own is None else np.where(own, a, 0.0), d).sum()
+        r = rare if rare_own is None else rare_own
+        if r:
+            kept += r[f"{column}_sum"] - sum(d[i] * r[f"{column}_{i}"] for i in (1, 2)) - d[3] * r[f"{column}_more"]
+        return Level(d, total, 1.0 - kept / total if total else 1.0)
+
+    def at(self, a, below, own=None):
+        """Probabilities of words with these counts, as an array or an expression."""
+        if not self.total:
+            return below
+        if isinstance(a, np.ndarray):
+            kept = discounted(a, self.d) / self.total
+            return (kept if own is None else np.where(own, kept, 0.0)) + self.rest * below
+        kept = cut(a, self.d) / self.total
+        return (kept if own is None else F.when(own, kept).otherwise(0.0)) + below * self.rest
 
 
 def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VOCAB, fold: bool = True, gate: float | None = None) -> Model:
-    """Count ``texts(text, cls)`` with ``cls`` from 0 and estimate one model a class. A ``gate`` needs two classes."""
+    """Count ``texts(text, cls)`` with ``cls`` from 0 and estimate one model a class. A ``gate`` needs two classes.
+
+    Words beyond the ``vocab_size`` most frequent are counted and estimated like the others, in tables; the number moves work, not results.
+    """
     if gate is not None and classes != 2:
         raise ValueError("a gate compares two classes")
-    vocabulary = learn_vocabulary(texts, classes, vocab_size, fold)
+    vocabulary, found = learn_vocabulary(texts, classes, scratch, vocab_size, fold)
     counts = scratch.keep(count_bigrams(texts, vocabulary, classes), "bigrams")
     names = [f"n{k}" for k in range(classes)]
-    size = vocabulary.size
-    left = counts.groupBy(F.shiftright("key", 32).alias("h")).agg(
-        *[x for n in names for x in (F.sum(n).alias(f"t_{n}"), *(F.count_if(F.col(n) == i).alias(f"c{i}_{n}") for i in (1, 2)), F.count_if(F.col(n) > 2).alias(f"c3_{n}"))]
-    ).toPandas()
-    right = counts.groupBy(F.col("key").bitwiseAND(F.lit(0xFFFFFFFF)).alias("w")).agg(*[F.count_if(F.col(n) > 0).alias(f"a_{n}") for n in names], F.count("*").alias("a")).toPandas()
+    size, some = vocabulary.size, vocabulary.rare > 0
+    h = F.when(F.col("key") >= 0, F.shiftright("key", 32)).otherwise(F.col("h"))
+    w = F.when(F.col("key") >= 0, F.col("key").bitwiseAND(F.lit(0xFFFFFFFF))).otherwise(F.col("w"))
+    by_context = [x for n in names for x in (F.sum(n).alias(f"t_{n}"), *(F.count_if(F.col(n) == i).alias(f"c{i}_{n}") for i in (1, 2)), F.count_if(F.col(n) > 2).alias(f"c3_{n}"))]
+    by_word = [*[F.count_if(F.col(n) > 0).alias(f"a_{n}") for n in names], F.count("*").alias("a")]
+    left = counts.filter(h >= 0).groupBy(h.alias("h")).agg(*by_context).toPandas()
+    right = counts.filter(w >= 0).groupBy(w.alias("w")).agg(*by_word).toPandas()
     spread = counts.agg(*[F.count_if(F.col(n) == i).alias(f"{n}_{i}") for n in names for i in (1, 2, 3, 4)]).first()
+    rare = None
+    if some:
+        contexts = counts.filter("h < 0").groupBy(F.col("h").alias("code")).agg(*by_context)
+        # every context but a text's start is a word too
+        rare = counts.filter("w < 0").groupBy(F.col("w").alias("code")).agg(*by_word).join(contexts, "code", "left").na.fill(0)
+        if gate is not None:
+            held = found.select(F.col("word").bitwiseOR(F.lit(-(1 << 63))).alias("code"), *[f"d{k}" for k in range(classes)])
+            rare = rare.join(held, "code")
+        rare = scratch.keep(rare, "rare-words")
+    scratch.drop(found)
+    columns = ["a", *[f"a_{n}" for n in names]]
+    beyond = rare.agg(*[x for c in columns for x in _spread(rare, c)]).first().asDict() if some else {}
 
     def dense(frame, at, column):
         out = np.zeros(size)
         out[frame[at].to_numpy(dtype=np.int64)] = frame[column].to_numpy(dtype=np.float64)
         return out
 
-    shared = _lower(dense(right, "w", "a"), np.full(size, 1.0 / size))
+    floor = 1.0 / (size + vocabulary.rare)
     totals = [dense(left, "h", f"t_{n}") for n in names]
     ds = [discounts(*[spread[f"{n}_{i}"] for i in (1, 2, 3, 4)]) for n in names]
-    own = None
+    own = rare_own = None
     if gate is not None:
-        a0, a1 = (dense(right, "w", f"a_{n}") for n in names)
-        own = g_statistic(a1, np.full(size, a1.sum()), a0, np.full(size, a0.sum())) >= gate
         n_docs = {r.cls: float(r["count"]) for r in texts.groupBy("cls").count().collect()}
-        d0, d1 = vocabulary.docs
-        own &= g_statistic(d1, np.full(size, n_docs.get(1, 0.0)), d0, np.full(size, n_docs.get(0, 0.0))) >= gate
-        counts, kept = _gated(counts, totals, ds, gate, own, scratch)
-        gammas = [np.clip(1.0 - dense(kept, "h", f"k{k}"), 1e-9, 1.0) for k in range(classes)]
+        sums = [dense(right, "w", f"a_{n}").sum() + beyond.get(f"a_{n}_sum", 0) for n in names]
+
+        def special(a0, a1, d0, d1):
+            passed = g_statistic(a1, np.full(len(a1), float(sums[1])), a0, np.full(len(a0), float(sums[0]))) >= gate
+            return passed & (g_statistic(d1, np.full(len(d1), n_docs.get(1, 0.0)), d0, np.full(len(d0), n_docs.get(0, 0.0))) >= gate)
+
+        own = special(*(dense(right, "w", f"a_{n}") for n in names), *vocabulary.docs)
+        if some:
+            fields = rare.columns
+
+            def mark(batches):
+                for batch in batches:
+                    at = {c: batch.column(c).to_numpy().astype(np.float64) for c in ("a_n0", "a_n1", "d0", "d1")}
+                    yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(special(at["a_n0"], at["a_n1"], at["d0"], at["d1"]).astype(np.int64))], names=[*fields, "own"])
+
+            rare = scratch.keep(rare.mapInArrow(mark, ", ".join(f"{c} bigint" for c in (*fields, "own"))), "rare-marked")
+            rare_own = rare.agg(*[x for c in columns for x in _spread(rare, c, "own = 1")]).first().asDict()
+    a = dense(right, "w", "a")
+    shared = Level.of(a, beyond, "a")
+    levels = [shared] if classes == 1 else [Level.of(dense(right, "w", f"a_{n}"), beyond, f"a_{n}", own, rare_own) for n in names]
+
+    def lower(k, a, a_k, own):
+        below = shared.at(a, floor)
+        return below if classes == 1 else levels[k].at(a_k, below, own)
+
+    lowers = [np.maximum(lower(k, a, dense(right, "w", f"a_{n}"), own), 1e-12) * np.ones(size) for k, n in enumerate(names)]
+    if gate is not None:
+        counts, kept = _gated(counts, totals, ds, gate, own, rare, scratch)
+        near = kept.filter("h >= 0").toPandas()
+        gammas = [np.clip(1.0 - dense(near, "h", f"k{k}"), 1e-9, 1.0) for k in range(classes)]
     else:
         mass = [sum(d[i] * dense(left, "h", f"c{i}_{n}") for i in (1, 2, 3)) for n, d in zip(names, ds, strict=True)]
         gammas = [np.where(t > 0, np.maximum(m, 1e-9) / np.maximum(t, 1), 1.0) for m, t in zip(mass, totals, strict=True)]
-    lowers = [shared if classes == 1 else _lower(dense(right, "w", f"a_{n}"), shared, own) for n in names]
+    tables = [Tables(t, g, low, d) for t, g, low, d in zip(totals, gammas, lowers, ds, strict=True)]
+    corrections = None
+    if some:
+        if gate is not None:
+            rare = rare.join(kept.filter("h < 0").withColumnRenamed("h", "code"), "code", "left").na.fill(0.0)
+            g = [F.greatest(F.lit(1e-9), F.least(F.lit(1.0), 1 - F.col(f"k{k}"))) for k in range(classes)]
+        else:
+            g = [F.when(F.col(f"t_{n}") > 0, F.greatest(sum((F.col(f"c{i}_{n}") * float(d[i]) for i in (1, 2, 3)), F.lit(0.0)), F.lit(1e-9)) / F.col(f"t_{n}")).otherwise(1.0) for n, d in zip(names, ds, strict=True)]
+        mine = None if gate is None else F.col("own") == 1
+        entries = rare.select("code", *[F.col(f"t_{n}").cast("double").alias(f"t{k}") for k, n in enumerate(names)], *[x.alias(f"g{k}") for k, x in enumerate(g)],
+                              *[F.greatest(F.lit(1e-12), lower(k, F.col("a"), F.col(f"a_{n}"), mine)).alias(f"l{k}") for k, n in enumerate(names)])
+        entries = scratch.keep(entries, "rare-entries")
+        corrections = scratch.keep(_rare_bigrams(counts, entries, tables, classes).unionByName(_rare_words(entries, tables, vocabulary, classes)), "rare-corrections")
+        scratch.drop(rare, entries)
     release(texts.sparkSession)
-    tables = [Tables(t, g, np.maximum(low, 1e-12), d) for t, g, low, d in zip(totals, gammas, lowers, ds, strict=True)]
-    return Model(vocabulary, tables, counts)
+    return Model(vocabulary, tables, counts, corrections)
+
+
+def _beside(rows: DataFrame, entries: DataFrame, context: list[str], word: list[str]) -> DataFrame:
+    """Bigrams with rare words, with columns ``h_*`` of rare contexts and ``w_*`` of rare words from a table by ``code``; null beside frequent ones.
+
+    A frequent word is no join key: its bigrams are dealt by their own keys, made positive so that they meet no code.
+    """
+    spread = F.col("key").bitwiseAND(F.lit((1 << 63) - 1))
+    a = entries.select(F.col("code").alias("hc"), *[F.col(c).alias(f"h_{c}") for c in context])
+    b = entries.select(F.col("code").alias("wc"), *[F.col(c).alias(f"w_{c}") for c in word])
+    both = rows.filter("key < 0").join(a, F.when(F.col("h") < 0, F.col("h")).otherwise(spread) == F.col("hc"), "left")
+    return both.join(b, F.when(F.col("w") < 0, F.col("w")).otherwise(spread) == F.col("wc"), "left").drop("hc", "wc")
 
 
-def _gated(counts: DataFrame, totals: list[np.ndarray], ds: list[np.ndarray], gate: float, own: np.ndarray, scratch: Scratch):
+def _filled(batch, column: str, code: np.ndarray, dense: np.ndarray) -> np.ndarray:
+    """Values of frequent words from their array, of rare ones from the column."""
+    return np.where(code < 0, batch.column(column).to_numpy(zero_copy_only=False).astype(np.float64), dense[np.maximum(code, 0)])
+
+
+def _rare_bigrams(counts: DataFrame, entries: DataFrame, tables: list[Tables], classes: int) -> DataFrame:
+    """``(key, x0, ...)``: corrections of seen bigrams with a rare word."""
+    shipped = counts.sparkSession.sparkContext.broadcast(tables)
+    names = ["key", *[f"x{k}" for k in range(classes)]]
+
+    def run(batches):
+        for batch in batches:
+            h, w = (batch.column(c).to_numpy() for c in ("h", "w"))
+            out = []
+            for k, t in enumerate(shipped.value):
+                n = batch.column(f"n{k}").to_numpy().astype(np.float64)
+                back = _filled(batch, f"h_g{k}", h, t.gamma) * _filled(batch, f"w_l{k}", w, t.lower)
+                p = discounted(n, t.d) / np.maximum(_filled(batch, f"h_t{k}", h, t.total), 1) + back
+                out.append(np.where(n > 0, np.log(p) - np.log(back), 0.0))
+            yield pa.RecordBatch.from_arrays([batch.column("key"), *map(pa.array, out)], names=names)
+
+    rows = _beside(counts, entries, [f"{c}{k}" for c in "tg" for k in range(classes)], [f"l{k}" for k in range(classes)])
+    return rows.mapInArrow(run, "key bigint, " + ", ".join(f"{x} double" for x in names[1:]))
+
+
+def _rare_words(entries: DataFrame, tables: list[Tables], vocabulary: Vocabulary, classes: int) -> DataFrame:
+    """``(key, x0, ...)``: what a rare word's probability and the weight that it leaves differ by from an unseen word's; apart for a text's last word,
+    whose weight isn't used."""
+    unseen = [math.log(t.lower[vocabulary.unknown]) for t in tables]
+    names = ["key", *[f"x{k}" for k in range(classes)]]
+
+    def run(batches):
+        for batch in batches:
+            code = batch.column("code").to_numpy()
+            last = [np.log(batch.column(f"l{k}").to_numpy()) - unseen[k] for k in range(classes)]
+            amid = [x + np.log(batch.column(f"g{k}").to_numpy()) for k, x in enumerate(last)]
+            for mark, xs in ((_AMID, amid), (_LAST, last)):
+                yield pa.RecordBatch.from_arrays([pa.array(mixed(code, np.full(len(code), mark))), *map(pa.array, xs)], names=names)
+
+    return entries.mapInArrow(run, "key bigint, " + ", ".join(f"{x} double" for x in names[1:]))
+
+
+def _gated(counts: DataFrame, totals: list[np.ndarray], ds: list[np.ndarray], gate: float, own: np.ndarray, rare: DataFrame | None, scratch: Scratch):
     """Bigrams that pass the gate, and for each context the mass that each class keeps for them."""
-    shipped = counts.sparkSession.sparkContext.broadcast((totals, own))
+    shipped = counts.sparkSession.sparkContext.broadcast((totals, own.astype(np.float64)))
+    names = ["key", "h", "w", "n0", "n1"]
 
     def run(batches):
         (t0, t1), special = shipped.value
         for batch in batches:
-            key = batch.column(0).to_numpy()
-            h = key >> 32
-            n0, n1 = (batch.column(1 + k).to_numpy().astype(np.float64) for k in (0, 1))
-            keep = g_statistic(n1, t1[h], n0, t0[h]) >= gate
-            keep &= special[h] | special[key & 0xFFFFFFFF]
-            kept = [pa.array((discounted(n, d) / np.maximum(t[h], 1))[keep]) for n, d, t in zip((n0, n1), ds, (t0, t1), strict=True)]
-            yield pa.RecordBatch.from_arrays([*(c.filter(pa.array(keep)) for c in batch.columns), pa.array(h[keep]), *kept], names=["key", "n0", "n1", "h", "k0", "k1"])
-
-    passed = scratch.keep(counts.mapInArrow(run, "key bigint, n0 bigint, n1 bigint, h bigint, k0 double, k1 double"), "gated")
-    kept = passed.groupBy("h").agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1")).toPandas()
-    return passed.select("key", "n0", "n1"), kept
+            key = batch.column("key").to_numpy()
+            n0, n1 = (batch.column(c).to_numpy().astype(np.float64) for c in ("n0", "n1"))
+            if "h_own" in batch.schema.names:
+                h, w = (batch.column(c).to_numpy() for c in ("h", "w"))
+                s0, s1 = (_filled(batch, f"h_t_n{k}", h, t) for k, t in enumerate((t0, t1)))
+                keep = (_filled(batch, "h_own", h, special) > 0) | (_filled(batch, "w_own", w, special) > 0)
+            else:
+                h, w = key >> 32, key & 0xFFFFFFFF
+                s0, s1 = t0[h], t1[h]
+                keep = (special[h] > 0) | (special[w] > 0)
+            keep &= g_statistic(n1, s1, n0, s0) >= gate
+            kept = [pa.array((discounted(n, d) / np.maximum(t, 1))[keep]) for n, d, t in zip((n0, n1), ds, (s0, s1), strict=True)]
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).filter(pa.array(keep)) for c in names), pa.array(h[keep]), *kept], names=[*names, "at", "k0", "k1"])
+
+    ddl = ", ".join(f"{c} bigint" for c in (*names, "at")) + ", k0 double, k1 double"
+    passed = counts.filter("key >= 0").mapInArrow(run, ddl)
+    if rare is not None:
+        passed = passed.unionByName(_beside(counts, rare, ["t_n0", "t_n1", "own"], ["own"]).mapInArrow(run, ddl))
+    passed = scratch.keep(passed, "gated")
+    kept = scratch.keep(passed.groupBy(F.col("at").alias("h")).agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1")), "kept")
+    return passed.select(*names), kept
 
 
 def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = (),
@@ -297,7 +460,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.asarray(d, dtype=np.float64))], names=["key", "delta"])
 
     names = [f"n{k}" for k in classes]
-    table = model.counts.select("key", *names, sum((F.col(n) for n in names), F.lit(0)).alias("n"))
+    table = model.counts.filter("key >= 0").select("key", *names, sum((F.col(n) for n in names), F.lit(0)).alias("n"))
 
     def deltas(rows):
         return rows.select("key", *names).mapInArrow(to_delta, "key bigint, delta double")
@@ -309,7 +472,8 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
         if held + size > local_bigrams:
             break
         held, least = held + size, n
-    away = sum(size for _, size in levels) - held
+    rare = model.rare and model.rare.select("key", sum((F.lit(float(w)) * F.col(f"x{k}") for k, w in enumerate(weights)), F.lit(0.0)).alias("delta"))
+    away = sum(size for _, size in levels) - held + (rare.count() if rare else 0)
     all_local = not away
     shards = 1 << max(4, (away // SHARD_BIGRAMS).bit_length())
     first = deltas(table if all_local else table.filter(F.col("n") >= least) if held else table.filter("false")).toArrow()
@@ -318,6 +482,9 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     tail = table.filter(F.col("n") < least) if held else table
     if all_local:
         tail = table.filter("false")
+    tail = deltas(tail)
+    if rare:
+        tail = tail.unionByName(rare)
     shift = np.uint64(64 - BITMAP_LOG2)
 
     def to_bits(batches):
@@ -348,7 +515,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                 if size.sum():
                     starts = np.cumsum(size) - size
                     h, w, key = v.keys(np.concatenate([x for _, x in group]), starts[size > 0])
-                    part = gamma[h] + lower[w]
+                    part = gamma[np.where(h < 0, v.unknown, h)] + lower[np.where(w < 0, v.unknown, w)]
                     if len(keys_):
                         at = np.searchsorted(keys_, key)
                         at[at == len(keys_)] = 0
@@ -356,17 +523,22 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
                         part = part + np.where(near, delta_[at], 0.0)
                     else:
                         near = np.zeros(len(key), dtype=bool)
-                    slot = (key.view(np.uint64) * _MIX) >> shift
-                    maybe = ~near & ((map_[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1)).astype(bool)
                     owner = np.repeat(np.arange(len(group)), size)
                     base = np.bincount(owner, weights=part, minlength=len(group))
+                    single = np.flatnonzero(w < 0)
+                    last = np.zeros(len(w), dtype=bool)
+                    last[(starts + size - 1)[size > 0]] = True
+                    key = np.concatenate([key, mixed(w[single], np.where(last[single], _LAST, _AMID))])
+                    near, owner = np.concatenate([near, np.zeros(len(single), dtype=bool)]), np.concatenate([owner, owner[single]])
+                    slot = (key.view(np.uint64) * _MIX) >> shift
+                    maybe = ~near & ((map_[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1)).astype(bool)
                     far, whose = key[maybe], owner[maybe].astype(np.uint16 if len(group) <= 1 << 16 else np.uint32)
                 first_row, last_row = group[0][0], group[-1][0] + 1
                 kept = batch.slice(first_row, last_row - first_row)
                 rid, first_rid = np.arange(row, row + len(group)), row
                 row += len(group)
                 yield message({"kind": np.ones(len(rid), dtype=np.int8), "shard": (rid % shards).astype(np.int32), "rid": rid, "doc_id": kept.column(0), **{c: kept.column(2 + i) for i, c in enumerate(carry)}, "n_words": size, "add": base})
-                packed = list(pack((far >> 32) * span + (far & 0xFFFFFFFF), whose, shards))
+                packed = packs(far, whose)
                 if packed:
                     at, keys, owners = zip(*packed, strict=True)
                     yield message({"kind": np.full(len(packed), 2, dtype=np.int8), "shard": np.array(at, dtype=np.int32), "rid": np.full(len(packed), first_rid), "keys": list(keys), "values": list(owners)})
@@ -377,6 +549,10 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     arrow = to_arrow_schema(schema)
     span = model.vocabulary.size  # bigrams are packed without gaps between contexts, so that their differences are small
 
+    def packs(keys: np.ndarray, values: np.ndarray) -> list:
+        near = keys >= 0
+        return [*pack((keys[near] >> 32) * span + (keys[near] & 0xFFFFFFFF), values[near], shards), *pack(keys[~near], values[~near], shards)]
+
     def message(columns: dict) -> pa.RecordBatch:
         n = len(columns["kind"])
         return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if isinstance(columns.get(f.name), (np.ndarray, list)) else columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in arrow], schema=arrow)
@@ -384,7 +560,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     def pack_table(batches):
         for batch in batches:
             key = batch.column(0).to_numpy()
-            packed = list(pack((key >> 32) * span + (key & 0xFFFFFFFF), batch.column(1).to_numpy().astype(np.float32), shards))
+            packed = packs(key, batch.column(1).to_numpy().astype(np.float32))
             if packed:
                 at, keys, parts = zip(*packed, strict=True)
                 yield message({"kind": np.zeros(len(packed), dtype=np.int8), "shard": np.array(at, dtype=np.int32), "keys": list(keys), "values": list(parts)})
@@ -427,7 +603,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
     part = rows.mapInArrow(apply, schema)
     if all_local:
         return part.select("doc_id", *carry, "n_words", F.col("add").alias("log_sum"))
-    dealt = part.unionByName(deltas(tail).mapInArrow(pack_table, schema)).repartition("shard").sortWithinPartitions("shard", "kind")
+    dealt = part.unionByName(tail.mapInArrow(pack_table, schema)).repartition("shard").sortWithinPartitions("shard", "kind")
     fields = T.StructType([f for f in schema if f.name not in ("kind", "shard", "keys", "values")])
     met = dealt.mapInArrow(look_up, fields)
     sums = met.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), *[F.max(c).alias(c) for c in carry], F.max("n_words").alias("n_words"), F.sum("add").alias("log_sum"))
@@ -446,9 +622,9 @@ def pack(keys: np.ndarray, values: np.ndarray, shards: int):
         k = keys[a:b]
         steps = np.diff(k)
         wide = np.dtype(np.uint32 if not len(steps) or steps.max() < 1 << 32 else np.uint64)
-        yield int(shard[a]), int(k[0]).to_bytes(8, "little") + bytes([wide.itemsize]) + steps.astype(wide).tobytes(), values[a:b].tobytes()
+        yield int(shard[a]), int(k[0]).to_bytes(8, "little", signed=True) + bytes([wide.itemsize]) + steps.astype(wide).tobytes(), values[a:b].tobytes()
 
 
 def unpack(packed: bytes) -> np.ndarray:
     steps = np.frombuffer(packed, dtype=np.uint32 if packed[8] == 4 else np.uint64, offset=9)
-    return int.from_bytes(packed[:8], "little") + np.concatenate([[0], np.cumsum(steps.astype(np.int64))])
+    return int.from_bytes(packed[:8], "little", signed=True) + np.concatenate([[0], np.cumsum(steps.astype(np.int64))])

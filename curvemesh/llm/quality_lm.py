@@ -26,7 +26,8 @@ def perplexities(docs: DataFrame, trusted_ids: DataFrame, id_col: str = "doc_id"
     perplexity is at most the language's threshold. A text without words has a null
     perplexity and isn't kept. A language (null is one) without held-out trusted texts takes the
     quantile of all held-out texts; without any, everything with words is kept. Repeated
-    rows each get a row; other columns are not read.
+    rows each get a row; other columns are not read. All trained words are modelled; those
+    beyond the ``vocab_size`` most frequent are held in tables.
     """
     scratch = Scratch(docs.sparkSession, "quality")
     fold = F.crc32(F.concat(F.lit("fold"), F.col("doc_id").cast("string")).cast("binary")) % FOLDS

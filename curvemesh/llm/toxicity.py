@@ -53,7 +53,8 @@ def scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     are ignored, a document labelled both ways counts as toxic. Labels are broadcast up to
     ``label_rows`` rows and joined by shuffle beyond; the curve is fitted on at most
     ``calibration_rows`` held-back rows, taken by hash. A text without words has log ratio 0.
-    Without labels all log ratios are 0. Other columns are not read.
+    Without labels all log ratios are 0. Other columns are not read. All words of labelled texts are
+    modelled; those beyond the ``vocab_size`` most frequent are held in tables.
     """
     scratch = Scratch(docs.sparkSession, "toxicity")
     base = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))

@@ -176,6 +176,23 @@ def test_kneser_ney_sums_to_one(spark):
             assert abs(p - 1) < 1e-9
 
 
+@pytest.mark.parametrize("gate", [None, 2.0])
+def test_rare_words_are_modelled_like_frequent_ones(spark, gate):
+    """The same sums for two classes whether a word has an id or a code."""
+    rng = random.Random(3)
+    rows = [(i, " ".join(rng.choice(WORDS[i % 3 :]) for _ in range(rng.randint(0, 25))), i % 2) for i in range(120)]
+    rows += [(200 + i, "grim words " * 6 + "here", 1) for i in range(9)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string, cls int")
+    ask = d.select("doc_id", "text").union(spark.createDataFrame([(999, "never seen grim here"), (998, None)], "doc_id bigint, text string"))
+    sums = []
+    for vocab, local in ((1 << 18, 1 << 20), (6, 10), (0, 0)):
+        model = kneser_ney.train(d.select("text", "cls"), 2, Scratch(spark, "test"), vocab, gate=gate)
+        sums.append({r.doc_id: r.log_sum for r in kneser_ney.score(ask, model, [-1.0, 1.0], Scratch(spark, "test"), local_bigrams=local).collect()})
+    assert len({round(x, 6) for x in sums[0].values()}) > 20
+    for other in sums[1:]:
+        assert other.keys() == sums[0].keys() and all(abs(other[k] - v) < 1e-4 * max(1, abs(v)) for k, v in sums[0].items())
+
+
 def test_quality(spark, docs, sf):
     labels = queries.table(spark, sf, "labels")
     got = queries.op10_quality_perplexity(spark, sf).join(labels, "doc_id").collect()
@@ -385,14 +402,14 @@ def brute_kneser_ney(trusted, texts):
     return out
 
 
-@pytest.mark.parametrize("local", [1 << 20, 40, 0])
-def test_perplexities_equal_brute_force(spark, local):
+@pytest.mark.parametrize("local,vocab", [(1 << 20, 1 << 18), (40, 1 << 18), (0, 1 << 18), (1 << 20, 5), (3, 9), (0, 0)])
+def test_perplexities_equal_brute_force(spark, local, vocab):
     rng = random.Random(8)
     texts = [" ".join(rng.choice(WORDS[: rng.choice([4, 18])]) for _ in range(rng.randint(0, 30))) for _ in range(300)] + [None, "", "quite unseen words here"]
     rows = [(i, t, "en" if i % 3 else "fr") for i, t in enumerate(texts)]
     table = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
     trusted = [i for i in range(303) if i % 2]
-    got = {r.doc_id: r for r in quality_lm.perplexities(table, spark.createDataFrame([(i,) for i in trusted], "doc_id bigint"), local_bigrams=local).collect()}
+    got = {r.doc_id: r for r in quality_lm.perplexities(table, spark.createDataFrame([(i,) for i in trusted], "doc_id bigint"), local_bigrams=local, vocab_size=vocab).collect()}
     fold = lambda i: zlib.crc32(f"fold{i}".encode()) % quality_lm.FOLDS
     want = brute_kneser_ney([texts[i] for i in trusted if fold(i)], texts)
     assert len(got) == 303 and all((got[i].perplexity is None) == (v is None) and (v is None or abs(got[i].perplexity - v) < 1e-6 * v) for i, v in enumerate(want))
