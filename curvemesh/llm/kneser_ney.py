@@ -147,7 +147,7 @@ def learn_vocabulary(texts: DataFrame, classes: int, scratch: Scratch, size: int
 
 
 def count_bigrams(texts: DataFrame, vocabulary: Vocabulary, classes: int) -> DataFrame:
-    """``(key, h, w, n0, n1, ...)`` over ``texts(text, cls)``: occurrences of each bigram by class; ``h`` and ``w`` are 0 where the key holds them."""
+    """``(h, w, n0, n1, ...)`` over ``texts(text, cls)``: occurrences of each bigram of two word codes by class."""
     shipped = texts.sparkSession.sparkContext.broadcast(vocabulary)
     names = [f"n{k}" for k in range(classes)]
 
@@ -161,13 +161,12 @@ def count_bigrams(texts: DataFrame, vocabulary: Vocabulary, classes: int) -> Dat
                     if own:
                         starts = np.cumsum([0] + [len(h) for h in own[:-1]])
                         h, w, key = v.keys(np.concatenate(own), starts)
-                        u, at, n = np.unique(key, return_index=True, return_counts=True)
-                        zero = np.zeros(len(u), dtype=np.int64)
-                        ends = [np.where(u < 0, x[at], 0) for x in (h, w)]
-                        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (u, *ends)] + [pa.array(n.astype(np.int64) if j == k else zero) for j in range(classes)], names=["key", "h", "w", *names])
+                        _, at, n = np.unique(key, return_index=True, return_counts=True)
+                        zero = np.zeros(len(n), dtype=np.int64)
+                        yield pa.RecordBatch.from_arrays([pa.array(h[at]), pa.array(w[at])] + [pa.array(n.astype(np.int64) if j == k else zero) for j in range(classes)], names=["h", "w", *names])
 
-    ddl = "key bigint, h bigint, w bigint, " + ", ".join(f"{n} bigint" for n in names)
-    return texts.select("text", "cls").mapInArrow(run, ddl).groupBy("key").agg(F.max("h").alias("h"), F.max("w").alias("w"), *[F.sum(n).alias(n) for n in names])
+    ddl = "h bigint, w bigint, " + ", ".join(f"{n} bigint" for n in names)
+    return texts.select("text", "cls").mapInArrow(run, ddl).groupBy("h", "w").agg(*[F.sum(n).alias(n) for n in names])
 
 
 def discounts(n1: float, n2: float, n3: float, n4: float) -> np.ndarray:
@@ -197,7 +196,7 @@ class Tables:
 class Model:
     vocabulary: Vocabulary
     tables: list[Tables]
-    counts: DataFrame
+    counts: DataFrame  # (key, n0, n1, ...) of bigrams of frequent words
     rare: DataFrame | None = None  # (key, x0, x1, ...): corrections by class of bigrams with rare words and of the words themselves
 
     def delta(self, keys: np.ndarray, n: list[np.ndarray], k: int) -> np.ndarray:
@@ -271,14 +270,12 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
     counts = scratch.keep(count_bigrams(texts, vocabulary, classes), "bigrams")
     names = [f"n{k}" for k in range(classes)]
     size, some = vocabulary.size, vocabulary.rare > 0
-    h = F.when(F.col("key") >= 0, F.shiftright("key", 32)).otherwise(F.col("h"))
-    w = F.when(F.col("key") >= 0, F.col("key").bitwiseAND(F.lit(0xFFFFFFFF))).otherwise(F.col("w"))
     by_context = [x for n in names for x in (F.sum(n).alias(f"t_{n}"), *(F.count_if(F.col(n) == i).alias(f"c{i}_{n}") for i in (1, 2)), F.count_if(F.col(n) > 2).alias(f"c3_{n}"))]
     by_word = [*[F.count_if(F.col(n) > 0).alias(f"a_{n}") for n in names], F.count("*").alias("a")]
-    left = counts.filter(h >= 0).groupBy(h.alias("h")).agg(*by_context).toPandas()
-    right = counts.filter(w >= 0).groupBy(w.alias("w")).agg(*by_word).toPandas()
+    left = counts.filter("h >= 0").groupBy("h").agg(*by_context).toPandas()
+    right = counts.filter("w >= 0").groupBy("w").agg(*by_word).toPandas()
     spread = counts.agg(*[F.count_if(F.col(n) == i).alias(f"{n}_{i}") for n in names for i in (1, 2, 3, 4)]).first()
-    rare = None
+    rare, made = None, [found]
     if some:
         contexts = counts.filter("h < 0").groupBy(F.col("h").alias("code")).agg(*by_context)
         # every context but a text's start is a word too
@@ -287,7 +284,7 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
             held = found.select(F.col("word").bitwiseOR(F.lit(-(1 << 63))).alias("code"), *[f"d{k}" for k in range(classes)])
             rare = rare.join(held, "code")
         rare = scratch.keep(rare, "rare-words")
-    scratch.drop(found)
+        made.append(rare)
     columns = ["a", *[f"a_{n}" for n in names]]
     beyond = rare.agg(*[x for c in columns for x in _spread(rare, c)]).first().asDict() if some else {}
 
@@ -318,6 +315,7 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
                     yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(special(at["a_n0"], at["a_n1"], at["d0"], at["d1"]).astype(np.int64))], names=[*fields, "own"])
 
             rare = scratch.keep(rare.mapInArrow(mark, ", ".join(f"{c} bigint" for c in (*fields, "own"))), "rare-marked")
+            made.append(rare)
             rare_own = rare.agg(*[x for c in columns for x in _spread(rare, c, "own = 1")]).first().asDict()
     a = dense(right, "w", "a")
     shared = Level.of(a, beyond, "a")
@@ -329,6 +327,7 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
 
     lowers = [np.maximum(lower(k, a, dense(right, "w", f"a_{n}"), own), 1e-12) * np.ones(size) for k, n in enumerate(names)]
     if gate is not None:
+        made.append(counts)
         counts, kept = _gated(counts, totals, ds, gate, own, rare, scratch)
         near = kept.filter("h >= 0").toPandas()
         gammas = [np.clip(1.0 - dense(near, "h", f"k{k}"), 1e-9, 1.0) for k in range(classes)]
@@ -337,7 +336,9 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
         gammas = [np.where(t > 0, np.maximum(m, 1e-9) / np.maximum(t, 1), 1.0) for m, t in zip(mass, totals, strict=True)]
     tables = [Tables(t, g, low, d) for t, g, low, d in zip(totals, gammas, lowers, ds, strict=True)]
     corrections = None
+    frequent = counts.filter("h >= 0 and w >= 0").select(F.shiftleft("h", 32).bitwiseOR(F.col("w")).alias("key"), *names)
     if some:
+        frequent = scratch.keep(frequent, "frequent")
         if gate is not None:
             rare = rare.join(kept.filter("h < 0").withColumnRenamed("h", "code"), "code", "left").na.fill(0.0)
             g = [F.greatest(F.lit(1e-9), F.least(F.lit(1.0), 1 - F.col(f"k{k}"))) for k in range(classes)]
@@ -348,20 +349,21 @@ def train(texts: DataFrame, classes: int, scratch: Scratch, vocab_size: int = VO
                               *[F.greatest(F.lit(1e-12), lower(k, F.col("a"), F.col(f"a_{n}"), mine)).alias(f"l{k}") for k, n in enumerate(names)])
         entries = scratch.keep(entries, "rare-entries")
         corrections = scratch.keep(_rare_bigrams(counts, entries, tables, classes).unionByName(_rare_words(entries, tables, vocabulary, classes)), "rare-corrections")
-        scratch.drop(rare, entries)
+        made += [entries, counts]
+    scratch.drop(*made)
     release(texts.sparkSession)
-    return Model(vocabulary, tables, counts, corrections)
+    return Model(vocabulary, tables, frequent, corrections)
 
 
 def _beside(rows: DataFrame, entries: DataFrame, context: list[str], word: list[str]) -> DataFrame:
     """Bigrams with rare words, with columns ``h_*`` of rare contexts and ``w_*`` of rare words from a table by ``code``; null beside frequent ones.
 
-    A frequent word is no join key: its bigrams are dealt by their own keys, made positive so that they meet no code.
+    A frequent word is no join key: its bigrams are dealt by hashes of their own, made positive so that they meet no code.
     """
-    spread = F.col("key").bitwiseAND(F.lit((1 << 63) - 1))
+    spread = F.xxhash64("h", "w").bitwiseAND(F.lit((1 << 63) - 1))
     a = entries.select(F.col("code").alias("hc"), *[F.col(c).alias(f"h_{c}") for c in context])
     b = entries.select(F.col("code").alias("wc"), *[F.col(c).alias(f"w_{c}") for c in word])
-    both = rows.filter("key < 0").join(a, F.when(F.col("h") < 0, F.col("h")).otherwise(spread) == F.col("hc"), "left")
+    both = rows.filter("h < 0 or w < 0").join(a, F.when(F.col("h") < 0, F.col("h")).otherwise(spread) == F.col("hc"), "left")
     return both.join(b, F.when(F.col("w") < 0, F.col("w")).otherwise(spread) == F.col("wc"), "left").drop("hc", "wc")
 
 
@@ -384,10 +386,10 @@ def _rare_bigrams(counts: DataFrame, entries: DataFrame, tables: list[Tables], c
                 back = _filled(batch, f"h_g{k}", h, t.gamma) * _filled(batch, f"w_l{k}", w, t.lower)
                 p = discounted(n, t.d) / np.maximum(_filled(batch, f"h_t{k}", h, t.total), 1) + back
                 out.append(np.where(n > 0, np.log(p) - np.log(back), 0.0))
-            yield pa.RecordBatch.from_arrays([batch.column("key"), *map(pa.array, out)], names=names)
+            yield pa.RecordBatch.from_arrays([pa.array(mixed(h, w)), *(pa.array(x.astype(np.float32)) for x in out)], names=names)
 
     rows = _beside(counts, entries, [f"{c}{k}" for c in "tg" for k in range(classes)], [f"l{k}" for k in range(classes)])
-    return rows.mapInArrow(run, "key bigint, " + ", ".join(f"{x} double" for x in names[1:]))
+    return rows.mapInArrow(run, "key bigint, " + ", ".join(f"{x} float" for x in names[1:]))
 
 
 def _rare_words(entries: DataFrame, tables: list[Tables], vocabulary: Vocabulary, classes: int) -> DataFrame:
@@ -402,39 +404,37 @@ def _rare_words(entries: DataFrame, tables: list[Tables], vocabulary: Vocabulary
             last = [np.log(batch.column(f"l{k}").to_numpy()) - unseen[k] for k in range(classes)]
             amid = [x + np.log(batch.column(f"g{k}").to_numpy()) for k, x in enumerate(last)]
             for mark, xs in ((_AMID, amid), (_LAST, last)):
-                yield pa.RecordBatch.from_arrays([pa.array(mixed(code, np.full(len(code), mark))), *map(pa.array, xs)], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(mixed(code, np.full(len(code), mark))), *(pa.array(x.astype(np.float32)) for x in xs)], names=names)
 
-    return entries.mapInArrow(run, "key bigint, " + ", ".join(f"{x} double" for x in names[1:]))
+    return entries.mapInArrow(run, "key bigint, " + ", ".join(f"{x} float" for x in names[1:]))
 
 
 def _gated(counts: DataFrame, totals: list[np.ndarray], ds: list[np.ndarray], gate: float, own: np.ndarray, rare: DataFrame | None, scratch: Scratch):
     """Bigrams that pass the gate, and for each context the mass that each class keeps for them."""
     shipped = counts.sparkSession.sparkContext.broadcast((totals, own.astype(np.float64)))
-    names = ["key", "h", "w", "n0", "n1"]
+    names = ["h", "w", "n0", "n1"]
 
     def run(batches):
         (t0, t1), special = shipped.value
         for batch in batches:
-            key = batch.column("key").to_numpy()
+            h, w = (batch.column(c).to_numpy() for c in ("h", "w"))
             n0, n1 = (batch.column(c).to_numpy().astype(np.float64) for c in ("n0", "n1"))
             if "h_own" in batch.schema.names:
-                h, w = (batch.column(c).to_numpy() for c in ("h", "w"))
                 s0, s1 = (_filled(batch, f"h_t_n{k}", h, t) for k, t in enumerate((t0, t1)))
                 keep = (_filled(batch, "h_own", h, special) > 0) | (_filled(batch, "w_own", w, special) > 0)
             else:
-                h, w = key >> 32, key & 0xFFFFFFFF
                 s0, s1 = t0[h], t1[h]
                 keep = (special[h] > 0) | (special[w] > 0)
             keep &= g_statistic(n1, s1, n0, s0) >= gate
             kept = [pa.array((discounted(n, d) / np.maximum(t, 1))[keep]) for n, d, t in zip((n0, n1), ds, (s0, s1), strict=True)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c).filter(pa.array(keep)) for c in names), pa.array(h[keep]), *kept], names=[*names, "at", "k0", "k1"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).filter(pa.array(keep)) for c in names), *kept], names=[*names, "k0", "k1"])
 
-    ddl = ", ".join(f"{c} bigint" for c in (*names, "at")) + ", k0 double, k1 double"
-    passed = counts.filter("key >= 0").mapInArrow(run, ddl)
+    ddl = ", ".join(f"{c} bigint" for c in names) + ", k0 double, k1 double"
+    passed = counts.filter("h >= 0 and w >= 0").mapInArrow(run, ddl)
     if rare is not None:
         passed = passed.unionByName(_beside(counts, rare, ["t_n0", "t_n1", "own"], ["own"]).mapInArrow(run, ddl))
     passed = scratch.keep(passed, "gated")
-    kept = scratch.keep(passed.groupBy(F.col("at").alias("h")).agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1")), "kept")
+    kept = scratch.keep(passed.groupBy("h").agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1")), "kept")
     return passed.select(*names), kept
 
 
@@ -460,7 +460,7 @@ def score(docs: DataFrame, model: Model, weights: list[float], scratch: Scratch,
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.asarray(d, dtype=np.float64))], names=["key", "delta"])
 
     names = [f"n{k}" for k in classes]
-    table = model.counts.filter("key >= 0").select("key", *names, sum((F.col(n) for n in names), F.lit(0)).alias("n"))
+    table = model.counts.select("key", *names, sum((F.col(n) for n in names), F.lit(0)).alias("n"))
 
     def deltas(rows):
         return rows.select("key", *names).mapInArrow(to_delta, "key bigint, delta double")
