@@ -66,13 +66,18 @@ def line_digest(line: Column) -> list[Column]:
     return [F.xxhash64(line).alias("h1"), F.hash(line).alias("h2"), F.length(line).alias("size")]
 
 
-def repeats(docs: DataFrame, id_col: str, text_col: str, scratch: Scratch) -> DataFrame:
+def digests(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(d, l, h1, h2, size, worded)``: what equal lines are known by, and whether a line holds a word."""
+    worded = F.trim(F.col("line"), F.lit(" " + _OTHER_SPACE)) != ""
+    return split_lines(docs, id_col, text_col).select("d", "l", *line_digest(F.col("line")), worded.alias("worded"))
+
+
+def repeats(keys: DataFrame) -> DataFrame:
     """``(d, l, h1, worded)`` of the lines that an earlier line equals, letter by letter, and whether they hold a word.
 
     Minima by partial aggregation, then an anti join on each line's own place: no group of equal lines is gathered anywhere.
     """
     digest = ("h1", "h2", "size")
-    keys = scratch.keep(split_lines(docs, id_col, text_col).select("d", "l", *line_digest(F.col("line")), (F.trim(F.col("line"), F.lit(" " + _OTHER_SPACE)) != "").alias("worded")), "digests")
     first = keys.groupBy(*digest).agg(F.min(F.struct("d", "l")).alias("at")).select(*[F.col(c).alias(f"f{c}") for c in digest], F.col("at.d").alias("fd"), F.col("at.l").alias("fl"))
     same = [F.col(c) == F.col(f"f{c}") for c in ("d", "l", *digest)]
     return keys.join(first, same, "left_anti").select("d", "l", "h1", "worded")
@@ -242,7 +247,10 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         raise ValueError("similarity must lie between 1/2 and 1")
     scratch = Scratch(docs.sparkSession, "lines")
     base = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    again = scratch.keep(repeats(base, "doc_id", "text", scratch), "repeats")
+    keys = scratch.keep(digests(base, "doc_id", "text"), "digests")
+    again = scratch.keep(repeats(keys), "repeats")
+    scratch.drop(keys)
+    release(scratch.spark)
     sets = scratch.keep(first_sets(base, again, "doc_id", "text", broadcast_rows), "sets")
     table = scratch.keep(rarity_table(sets), "rarity")
     rare = scratch.keep(prefixes(sets, table, similarity), "prefixes")
