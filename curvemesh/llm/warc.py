@@ -3,9 +3,9 @@
 A *monolithic* archive is one gzip stream over the whole file, which cannot be read
 from the middle. The normaliser inflates it once, as a stream, writes every record as a
 gzip member of its own and records offset and length of each member in an index, so
-that single records can be read by range. Archives are files in a shared folder; a
-task writes under a name of its own try and renames it at the end, so a repeated
-task leaves the same files.
+that single records can be read by range. Archives are files in a shared folder. Each try
+of a task names its files anew and returns the names in its index rows; as only the rows of the try that Spark
+commits reach the index, files of lost or doubled tries are never read, in whatever order a try got its rows.
 """
 
 from __future__ import annotations
@@ -24,6 +24,8 @@ from curvemesh.llm.common import Scratch
 
 MIN_REVISIT_BYTES = 1000
 ARCHIVE_BYTES = 16_000_000
+HOT_SHARE = 1000
+ARCHIVES_A_TASK = 4
 LEVEL = 1
 _GZIP = 31
 _PIECE = 1 << 20
@@ -144,15 +146,25 @@ def plan_records(pages: DataFrame, id_col: str = "page_id", uri_col: str = "url"
     """``(page_id, uri, payload, digest, refers_to)``: of equal payloads of at least
     ``min_revisit`` bytes all but that with the largest id refer to it.
 
-    Only ids and digests are grouped (with partial maxima), so a payload shared by a
-    third of all pages costs no more than any other.
+    Only ids and digests are grouped (with partial maxima). A digest that more than one in ``HOT_SHARE`` of the large pages
+    share is one of at most so many, so these are broadcast and no digest gathers its pages in one task; the
+    payloads then meet their targets by id and digest. Pages that can't refer to any other aren't joined at all.
     """
     rows = pages.select(F.col(id_col).cast("bigint").alias("page_id"), F.coalesce(F.col(uri_col), F.lit("")).alias("uri"), F.coalesce(F.col(html_col), F.lit("")).cast("binary").alias("payload"))
     rows = rows.withColumn("digest", F.sha1("payload"))
-    shared = rows.filter(F.octet_length("payload") >= min_revisit).groupBy("digest").agg(F.max("page_id").alias("last_id"), F.count("*").alias("n"))
-    shared = shared.filter("n > 1").select(F.col("digest").alias("digest_"), "last_id")
-    joined = rows.join(shared, (F.col("digest") == F.col("digest_")) & (F.col("page_id") < F.col("last_id")), "left")
-    return joined.select("page_id", "uri", "payload", "digest", F.col("last_id").alias("refers_to"))
+    large = F.col("page_id").isNotNull() & (F.octet_length("payload") >= min_revisit)
+    scratch = Scratch(pages.sparkSession, "warc-digests")
+    digests = scratch.keep(rows.filter(large).select("page_id", "digest"), "digests")
+    shared = digests.groupBy("digest").agg(F.max("page_id").alias("last_id"), F.count("*").alias("n")).filter("n > 1")
+    shared = scratch.keep(shared.select(F.col("digest").alias("digest_"), "last_id", "n"), "shared")
+    hot = F.col("n") > digests.count() // HOT_SHARE
+    refer = (F.col("digest") == F.col("digest_")) & (F.col("page_id") < F.col("last_id"))
+    target = ("page_id", "digest", "last_id")
+    found = digests.join(F.broadcast(shared.filter(hot)), refer).select(*target).union(digests.join(shared.filter(~hot), refer).select(*target)).distinct()
+    found = found.select(F.col("page_id").alias("page_id_"), F.col("digest").alias("digest_"), "last_id")
+    joined = rows.filter(large).join(found, (F.col("page_id") == F.col("page_id_")) & (F.col("digest") == F.col("digest_")), "left")
+    out = ("page_id", "uri", "payload", "digest")
+    return joined.select(*out, F.col("last_id").alias("refers_to")).union(rows.filter(~large).select(*out, F.lit(None).cast("bigint").alias("refers_to")))
 
 
 def write_archives(plan: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
@@ -164,7 +176,7 @@ def write_archives(plan: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BY
 
         files, root = pafs.FileSystem.from_uri(folder)
         files.create_dir(root, recursive=True)
-        part, n = TaskContext.get().partitionId(), 0
+        part, n, attempt = TaskContext.get().partitionId(), 0, uuid.uuid4().hex
         out = None
 
         def finish():
@@ -172,7 +184,7 @@ def write_archives(plan: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BY
             z, archive = out
             archive.write(z.flush())
             archive.close()
-            name = f"part-{part:06d}-{n:04d}.warc.gz"
+            name = f"part-{part:06d}-{n:04d}-{attempt}.warc.gz"
             index = normalise(files, archive.path, f"{root}/{name}")
             files.delete_file(archive.path)
             out, n = None, n + 1
@@ -182,7 +194,7 @@ def write_archives(plan: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BY
         for batch in batches:
             for page, uri, payload, digest, refers in zip(*(batch.column(k) for k in range(5)), strict=True):
                 if out is None:
-                    out, held = (zlib.compressobj(LEVEL, zlib.DEFLATED, _GZIP), Archive(files, f"{root}/mono-{part:06d}-{n:04d}-{uuid.uuid4().hex}.gz")), 0
+                    out, held = (zlib.compressobj(LEVEL, zlib.DEFLATED, _GZIP), Archive(files, f"{root}/mono-{part:06d}-{n:04d}-{attempt}.gz")), 0
                 body, refers = payload.as_py(), refers.as_py()
                 data = record_bytes("response" if refers is None else "revisit", str(page.as_py()), uri.as_py(), digest.as_py(), body, None if refers is None else str(refers))
                 out[1].write(out[0].compress(data))
@@ -201,26 +213,27 @@ def read_archives(spark, folder: str, index: DataFrame) -> DataFrame:
 
     def run(batches):
         files, root = pafs.FileSystem.from_uri(folder)
-        for batch in batches:
+        kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64())
+        for name in (n for batch in batches for n in batch.column(0).to_pylist()):
             out = []
-            for name in batch.column(0).to_pylist():
-                with files.open_input_file(f"{root}/{name}") as data, files.open_input_stream(f"{root}/{name}.idx", compression=None) as side:
-                    for line in side.read().decode().splitlines():
-                        rid, offset, length = line.split("\t")
-                        raw = zlib.decompress(data.read_at(int(length), int(offset)), _GZIP)
-                        at = raw.index(b"\r\n\r\n")
-                        head = headers(raw[:at])
-                        body = raw[at + 4 : at + 4 + int(head["content-length"])]
-                        digest = head["warc-payload-digest"].removeprefix("sha1:")
-                        if head["warc-type"] == "response" and hashlib.sha1(body).hexdigest() != digest:
-                            raise ValueError(f"record {rid} of {name} is damaged")
-                        refers = head.get("warc-refers-to", "").strip("<>").removeprefix("urn:page:")
-                        out.append((None if rid == "None" else int(rid), int(head["x-payload-length"]), digest, head["warc-type"], int(refers) if refers else None))
+            with files.open_input_file(f"{root}/{name}") as data, files.open_input_stream(f"{root}/{name}.idx", compression=None) as side:
+                for line in side.read().decode().splitlines():
+                    rid, offset, length = line.split("\t")
+                    raw = zlib.decompress(data.read_at(int(length), int(offset)), _GZIP)
+                    at = raw.index(b"\r\n\r\n")
+                    head = headers(raw[:at])
+                    body = raw[at + 4 : at + 4 + int(head["content-length"])]
+                    digest = head["warc-payload-digest"].removeprefix("sha1:")
+                    if head["warc-type"] == "response" and hashlib.sha1(body).hexdigest() != digest:
+                        raise ValueError(f"record {rid} of {name} is damaged")
+                    refers = head.get("warc-refers-to", "").strip("<>").removeprefix("urn:page:")
+                    out.append((None if rid == "None" else int(rid), int(head["x-payload-length"]), digest, head["warc-type"], int(refers) if refers else None))
             columns = list(zip(*out, strict=True)) or [[]] * 5
-            kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"])
 
     names = index.select("archive").distinct()
+    # a number of our own, as names are so small that adaptive execution would put all of them in one task
+    names = names.repartition(max(1, -(-names.count() // ARCHIVES_A_TASK)), "archive")
     return names.mapInArrow(run, "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint")
 
 
@@ -229,8 +242,8 @@ def archive_pages(pages: DataFrame, folder: str | None = None, id_col: str = "pa
 
     Null html is an empty payload; null urls are empty; a null ``page_id`` is written
     as such and is never the page that others refer to; repeated rows are records of
-    their own (equal id and payload: all of them responses, as none has a larger id);
-    an empty table gives no rows; other columns are not read.
+    their own (equal id and payload: all of them responses, as none has a larger id; one id with two payloads
+    is two pages); an empty table gives no rows; other columns are not read.
     """
     scratch = Scratch(pages.sparkSession, "warc")
     folder = folder or scratch.path("archives")

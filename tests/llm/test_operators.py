@@ -258,6 +258,21 @@ def test_warc(spark, duck, sf, tmp_path):
     assert list(warc.split_records(warc.inflate(iter([(tmp_path / "out.gz").read_bytes()])))) == records
 
 
+def test_warc_odd_rows_and_repeated_tries(spark, tmp_path):
+    same_text, long = "z" * 1500, "é<b>" * 400_000
+    rows = [(1, "u", same_text, "a", 7), (1, "u", same_text, "b", 8), (2, "v", same_text, "c", None), (2, "v", "w" * 1000, "d", 1), (3, "x", long, None, 2), (4, "y", long, "e", 3), (None, "n", same_text, "f", 4)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, digest string, last_id bigint")
+    got = sorted((r.page_id or 0, r.payload_bytes, r.record_type, r.refers_to or 0) for r in warc.archive_pages(pages).collect())
+    assert got == [(0, 1500, "response", 0), (1, 1500, "revisit", 2), (1, 1500, "revisit", 2), (2, 1000, "response", 0), (2, 1500, "response", 0), (3, 2_000_000, "revisit", 4), (4, 2_000_000, "response", 0)]
+    # the first try of every task is lost; the second gets its rows in another order
+    folder, plan = f"file://{tmp_path}/tries", warc.plan_records(spark.createDataFrame([(i, "u", f"{i}" * 300) for i in range(40)], "page_id bigint, url string, html string")).coalesce(1)
+    warc.write_archives(plan.sortWithinPartitions("page_id"), folder, 4000).collect()
+    index = spark.createDataFrame(warc.write_archives(plan.sortWithinPartitions(F.desc("page_id")), folder, 4000).collect())
+    assert index.select("archive").distinct().count() > 1
+    assert sorted(r.page_id for r in warc.read_archives(spark, folder, index).collect()) == list(range(40))
+    assert warc.read_archives(spark, folder, index).rdd.getNumPartitions() > 1
+
+
 def test_rollup_is_idempotent(spark, docs, tmp_path):
     store = token_rollup.RollupStore(spark, f"file://{tmp_path}/store")
     assert store.totals().count() == 0
