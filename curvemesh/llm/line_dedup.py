@@ -120,25 +120,30 @@ def passes(a: dict[str, Column], b: dict[str, Column], t: tuple[int, int]) -> Co
 
 
 def prefixes(sets: DataFrame, table: DataFrame, t: tuple[int, int]) -> DataFrame:
-    """``(d, ln, mh, sig, rare)``: of each set the ranked words of its prefix; ``ln`` packs the line number and the size of the set, ``mh`` is
-    16 bits of its min-hash."""
+    """``(d, ln, mh, sig, off, rare)``: of each set the ranked words of its prefix that other sets may hold, behind ``off`` words that none
+    does; ``ln`` packs the line number and the size of the set, ``mh`` is 16 bits of its min-hash. A set without such words has no signature."""
     p, q = t
     one = F.lit(1).cast("bigint")
-    rank = lambda h: F.coalesce(F.get(F.col("t"), F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")).bitwiseOR(h.bitwiseAND(F.lit((1 << _HASH_BITS) - 1))), F.lit(0))
+    rank = lambda h: F.get(F.col("t"), F.shiftrightunsigned(h, 64 - BUCKETS_LOG2).cast("int")).bitwiseOR(h.bitwiseAND(F.lit((1 << _HASH_BITS) - 1)))
     # the table reaches the lambda as the value of a scalar subquery, not as a column that each row would carry
     ordered = sets.select("d", "l", "h", table.scalar().alias("t")).select("d", "l", F.array_min("h").alias("mh"), F.sort_array(F.transform("h", rank)).alias("s"))
     n = F.size("s")
     prefix = n - F.floor((n * p + (q - 1)) / q).cast("int") + 1
     sig = F.aggregate("s", F.lit(0).cast("bigint"), lambda acc, x: acc.bitwiseXOR(F.call_function("shiftleft", one, x.bitwiseAND(F.lit(63)).cast("int"))))
-    return ordered.select("d", F.shiftleft(F.col("l").cast("bigint"), 32).bitwiseOR(n.cast("bigint")).alias("ln"), F.col("mh").bitwiseAND(F.lit(0xFFFF)).alias("mh"), sig.alias("sig"), F.slice("s", F.lit(1), prefix).alias("rare"))
+    # words in ascending rank: those of one set alone come first
+    shared = lambda x: x >= F.lit(1 << _HASH_BITS)
+    some = (n > 0) & shared(F.get(F.col("s"), prefix - 1))
+    rare = F.when(some, F.filter(F.slice("s", F.lit(1), prefix), shared))
+    packed = F.shiftleft(F.col("l").cast("bigint"), 32).bitwiseOR(n.cast("bigint"))
+    return ordered.select("d", packed.alias("ln"), F.col("mh").bitwiseAND(F.lit(0xFFFF)).alias("mh"), F.when(some, sig).alias("sig"), (prefix - F.size(rare)).alias("off"), rare.alias("rare"))
 
 
 def postings(rare: DataFrame) -> DataFrame:
     """``(tok, d, ln, pm, sig)``: each prefix word that other sets hold as well; ``pm`` packs its place and the min-hash."""
-    rows = rare.select("d", "ln", "mh", "sig", F.posexplode("rare").alias("pos", "tok")).filter(F.shiftrightunsigned("tok", _HASH_BITS) > 0)
+    rows = rare.select("d", "ln", "mh", "sig", "off", F.posexplode("rare").alias("nth", "tok"))
     # no column may be null, or each reader of the shuffle would filter it otherwise and shuffle again
     solid = lambda c: F.coalesce(F.col(c), F.lit(0).cast("bigint")).alias(c)
-    pm = F.shiftleft(F.col("pos").cast("bigint"), 16).bitwiseOR(F.coalesce("mh", F.lit(0).cast("bigint")))
+    pm = F.shiftleft((F.col("off") + F.col("nth")).cast("bigint"), 16).bitwiseOR(F.coalesce("mh", F.lit(0).cast("bigint")))
     return rows.select(solid("tok"), solid("d"), solid("ln"), F.coalesce(pm, F.lit(0).cast("bigint")).alias("pm"), solid("sig"))
 
 
