@@ -560,17 +560,26 @@ query("published_check", RUNS + " select machine, config, nprocs, abs(86400.0::d
 query("task_balance")(lambda s, sf: sfc_points(s, sf, 18, 12, p=16).repartition(16, "part").groupBy(F.spark_partition_id().alias("task")).agg(F.count("*").alias("n_rows")).agg(F.max("n_rows").alias("max_rows"), measure.lb(F.col("n_rows")).alias("lb")))
 
 
+HASH_X, HASH_Y = 2654435761, 2246822519
+
+
 def _balance(points: DataFrame, side: int, parts: int = 16) -> DataFrame:
     """LB of weights: equal-weight cuts along the curve, and hashing by cell. A mesh beyond the square of ``side`` gets a larger one."""
     side = partition.covering_side(points, side)
     ranked = partition.curve_rank(points.select(F.col("x").alias("block_x"), F.col("y").alias("block_y"), F.col("weight").alias("n_active")), CurveSpec.of(side), "n_active")
     a = partition.cut_weighted(ranked, parts).groupBy("part").agg(F.sum("n_active").alias("w")).agg(F.max("w").alias("max_weight"), F.sum("w").alias("all_weight"))
-    return a.select(F.lit("curve").alias("method"), "max_weight", "all_weight")
+    # the placement without a curve: cells dealt by a multiplicative hash of both coordinates
+    slot = F.shiftright(F.pmod(F.col("x").cast("bigint") * HASH_X + F.col("y").cast("bigint") * HASH_Y, F.lit(1 << 32)) * parts, 32)
+    b = points.groupBy(slot.alias("part")).agg(F.sum("weight").alias("w")).agg(F.max("w").alias("max_weight"), F.sum("w").alias("all_weight"))
+    both = a.select(F.lit("curve").alias("method"), "max_weight", "all_weight").union(b.select(F.lit("hash"), "max_weight", "all_weight"))
+    return both.select("method", F.col("max_weight").cast("bigint").alias("max_weight"), F.col("all_weight").cast("bigint").alias("all_weight"))
 
 
 def _balance_sql(mesh_sql: str, side: int, parts: int = 16) -> str:
     return q.with_(q.curve(CurveSpec.of(side))) + f""", m as ({mesh_sql}), r as (select weight, sum(weight) over (order by k) - weight as before, sum(weight) over () as total from m join curve c on m.x = c.x and m.y = c.y)
-, p as (select least((2 * before + weight) * {parts} // (2 * total), {parts - 1}) as part, sum(weight) as w from r group by 1) select 'curve' as method, cast(max(w) as bigint) as max_weight, cast(sum(w) as bigint) as all_weight from p"""
+, p as (select least((2 * before + weight) * {parts} // (2 * total), {parts - 1}) as part, sum(weight) as w from r group by 1)
+, h as (select (cast(x as bigint) * {HASH_X} + cast(y as bigint) * {HASH_Y}) % 4294967296 * {parts} // 4294967296 as part, sum(weight) as w from m group by 1)
+select method, cast(max(w) as bigint) as max_weight, cast(sum(w) as bigint) as all_weight from (select 'curve' as method, w from p union all select 'hash', w from h) group by 1"""
 
 
 query("balance_events", _balance_sql(ORACLES["mesh_events"], 720))(lambda s, sf: _balance(QUERIES["mesh_events"](s, sf), 720))

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Window
+from pyspark.sql import Observation, Window
 from pyspark.sql import functions as F
 
 from curvemesh.functions import binning
 from curvemesh.functions.curves import curve_key
+from curvemesh.operators import measure
 from curvemesh.plans import sqlgen as q
 from curvemesh.scratch import new_path
 from curvemesh.sources.tables import table
@@ -74,6 +75,35 @@ def box_query_lineitem(spark, sf):
     return curve_prune(spark.read.parquet(at), "l_partkey", "l_suppkey", spec, (100, 10, 200, 40)).groupBy("l_partkey", "l_suppkey").agg(F.count("*").alias("n"))
 
 
+@query("bucketed_blocks", "select block, n_lines, n_parts from (select l_partkey // 18 as block, count(*) as n_lines from lineitem group by 1) join (select p_partkey // 18 as block, count(*) as n_parts from part group by 1) using (block)")
+def bucketed_blocks(spark, sf):
+    """Two tables bucketed by block id: aggregated and joined without another shuffle."""
+    sides = []
+    for df, key, n in ((line(spark, sf), "l_partkey", "n_lines"), (part(spark, sf), "p_partkey", "n_parts")):
+        at = new_path(spark, "bucketed")
+        name = "blocks_" + at.rpartition("-")[2]
+        df.select(F.floor(c(key) / 18).alias("block"), c(key)).write.bucketBy(16, "block").sortBy("block").option("path", at).saveAsTable(name)
+        sides.append(spark.table(name).groupBy("block").agg(F.count("*").alias(n)))
+    return sides[0].hint("merge").join(sides[1], "block").select("block", "n_lines", "n_parts")
+
+
+@query("sink_run_records", "with " + measure.runs_sql() + " select machine, config, nprocs, rate from runs")
+def sink_run_records(spark, sf):
+    """Run records appended batch by batch to one store, then read back."""
+    at, runs = new_path(spark, "records"), measure.published_runs(spark)
+    for machine in ("A", "B"):
+        runs.filter(c("machine") == machine).write.mode("append").partitionBy("config").parquet(at)
+    return spark.read.schema(runs.schema).parquet(at).select("machine", "config", "nprocs", "rate")
+
+
+@query("agg_observe", "select count(*) as n_rows, cast(sum(l_linenumber) as bigint) as s, cast(max(l_partkey) as bigint) as top from lineitem")
+def agg_observe(spark, sf):
+    """Totals observed while the rows are written, without a pass of their own."""
+    seen = Observation()
+    line(spark, sf).observe(seen, F.count("*").alias("n_rows"), F.sum("l_linenumber").alias("s"), F.max("l_partkey").alias("top")).select("l_orderkey", "l_linenumber").write.parquet(new_path(spark, "observed"))
+    return spark.createDataFrame([tuple(seen.get[k] for k in ("n_rows", "s", "top"))], "n_rows bigint, s bigint, top bigint")
+
+
 # ---- projection and predicate
 query("project_block", "select l_orderkey, l_linenumber, l_partkey // 18 as block_x, case when l_quantity > 25 then 'large' else 'small' end as kind from lineitem")(lambda s, sf: line(s, sf).select("l_orderkey", "l_linenumber", F.floor(c("l_partkey") / 18).alias("block_x"), F.when(c("l_quantity") > 25, "large").otherwise("small").alias("kind")))
 query("filter_box", "select l_orderkey, l_linenumber from lineitem where l_partkey between 100 and 300 and l_suppkey between 10 and 40")(lambda s, sf: line(s, sf).filter(c("l_partkey").between(100, 300) & c("l_suppkey").between(10, 40)).select("l_orderkey", "l_linenumber"))
