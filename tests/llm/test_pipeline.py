@@ -22,7 +22,7 @@ def test_stages_keep_columns_and_decide(spark, sf):
     assert {r.doc_id for r in three.collect()} == set(first.values())
     four = corpus_pipeline.benchmark_decontamination(spark, three, sf)
     items = [decontaminate.normalise(r.text) for r in queries.table(spark, sf, "benchmark").collect()]
-    held = {r.doc_id for r in three.collect() if any(i in decontaminate.normalise(r.text) for i in items if len(i) >= decontaminate.MIN_CHARS)}
+    held = {r.doc_id for r in three.collect() if any(i in decontaminate.normalise(r.text) for i in items)}
     assert held.isdisjoint({r.doc_id for r in four.collect()})
     assert corpus_pipeline.byte_bpe(spark, four, sf).count() == four.count()
 
