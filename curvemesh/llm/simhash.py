@@ -92,6 +92,8 @@ def links(fps: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
         32 + F.greatest(F.bit_count(high - 1), F.lit(0)) * (high != 0).cast("int")
     )
     met = (F.col("slot") == F.col("slot_b")) & (F.col("sig") == F.col("sig_b"))
+    # The planner sizes both sides as if the 64 variants of a row were one, and would broadcast them; the hint keeps them shuffled.
+    right = right.hint("merge")
     return left.join(right, met & (F.col("a") < F.col("b")) & (F.bit_count(x) <= max_bits) & (F.col("slot") == position)).select("a", "b")
 
 

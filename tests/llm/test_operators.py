@@ -328,6 +328,13 @@ def test_simhash(spark, docs, sf):
     assert simhash.near_duplicates(docs.filter("false")).count() == 0
 
 
+def test_simhash_variants_are_never_broadcast(spark, tmp_path):
+    """64 rows a fingerprint: the planner's size of them is that of the table before, so small tables show what large ones do."""
+    spark.range(1000).selectExpr("xxhash64(id) as fp").write.parquet(f"{tmp_path}/fps")
+    plan = simhash.links(spark.read.parquet(f"{tmp_path}/fps"))._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Broadcast" not in plan
+
+
 def test_components_of_a_chain(spark):
     n = 200
     links = spark.createDataFrame([(i, i + 1) for i in range(n)] + [(5, 5), (1000, 2000), (2000, 1000)], "a bigint, b bigint")
