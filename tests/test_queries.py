@@ -25,3 +25,14 @@ def test_every_query_without_sql_is_named():
         "cut_quality", "torus_mapping", "hotspot_regions", "fig4_model", "fig6_model", "task_balance", "precond_compare", "pcg_residuals",
         "sample_hash", "approx_cells", "approx_cuts", "bin_quantile_price", "fn_hash", "stream_late", "stream_drift", "stream_recut",
     }
+
+
+def test_large_orders_are_shuffled_and_hashed_in_bounded_tables(spark, duck, sf, monkeypatch):
+    from curvemesh.plans import relational_queries as r
+
+    monkeypatch.setattr(r, "MOST_BROADCAST", 14_999)
+    monkeypatch.setattr(r, "HASH_ROWS", 1000)
+    df = catalog.QUERIES["join_inner_3ways"](spark, sf)
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and plan.count("SortMergeJoin") == 2 and "ShuffledHashJoin" in plan
+    assert same(df.select("hint", "n", "s").collect()) == same(duck.execute(catalog.ORACLES["join_inner_3ways"]).fetchall())
