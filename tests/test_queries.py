@@ -27,6 +27,28 @@ def test_every_query_without_sql_is_named():
     }
 
 
+def test_mesh_has_one_size_at_every_scale(spark, duck, tmp_path):
+    """More orders than the small scale has do not change the mesh, whose size SQL fixes."""
+    spark.range(50_001).selectExpr("id as o_orderkey").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame(duck.execute("select cast(n_nationkey as bigint), cast(n_regionkey as bigint) from nation").fetchall(), "n_nationkey bigint, n_regionkey bigint").write.parquet(f"{tmp_path}/nation.parquet")
+    for name in ("advise_target", "all_blocks", "block_histogram", "cart_parts", "coarsen_blocks", "land_share", "live_blocks", "load_balance"):
+        df = catalog.QUERIES[name](spark, str(tmp_path))
+        columns = sorted(df.columns)
+        assert same(df.select(*columns).collect()) == same(duck.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall()), name
+
+
+@pytest.mark.parametrize("name", ["balance_embeddings", "table1_embeddings"])
+def test_embeddings_beyond_the_square_on_both_sides(spark, tmp_path, name):
+    import duckdb
+
+    spark.range(4000).selectExpr("id as vec_id", "array(cast(id % 61 / 48D - 0.62D as float), cast(id % 59 / 45D - 0.63D as float)) as embedding").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    con = duckdb.connect()
+    con.execute(f"create view embeddings as select * from read_parquet('{tmp_path}/embeddings.parquet/*.parquet')")
+    df = catalog.QUERIES[name](spark, str(tmp_path))
+    columns = sorted(df.columns)
+    assert same(df.select(*columns).collect()) == same(con.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall())
+
+
 def test_large_orders_are_shuffled_and_hashed_in_bounded_tables(spark, duck, sf, monkeypatch):
     from curvemesh.plans import relational_queries as r
 
