@@ -49,6 +49,24 @@ def test_embeddings_beyond_the_square_on_both_sides(spark, tmp_path, name):
     assert same(df.select(*columns).collect()) == same(con.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall())
 
 
+@pytest.mark.parametrize("name", ["block_candidates", "cart_counts", "claims", "component_share", "cross_blocks", "cte_recursive_curve", "curve_arrow_equiv", "curve_audit", "curve_hilbert", "curve_motifs"])
+def test_queries_follow_the_lines_of_their_table(spark, tmp_path, name):
+    """Another lineitem gives another result, equal to SQL on it."""
+    import duckdb
+
+    rows = spark.range(900).selectExpr("id * 7 % 700 as l_partkey", "id % 300 as l_suppkey", "100D + id as l_extendedprice", "id % 7 / 100D as l_discount", "id % 5 / 100D as l_tax", "case id % 3 when 0 then 'A' when 1 then 'N' else 'R' end as l_returnflag")
+    found = []
+    for k, part in enumerate((rows, rows.filter("l_suppkey < 7 and l_partkey < 300"))):
+        part.coalesce(1).write.parquet(f"{tmp_path}/{k}/lineitem.parquet")
+        con = duckdb.connect()
+        con.execute(f"create view lineitem as select * from read_parquet('{tmp_path}/{k}/lineitem.parquet/*.parquet')")
+        df = catalog.QUERIES[name](spark, f"{tmp_path}/{k}")
+        columns = sorted(df.columns)
+        found.append(same(df.select(*columns).collect()))
+        assert found[-1] == same(con.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall())
+    assert found[0] != found[1]
+
+
 def test_large_orders_are_shuffled_and_hashed_in_bounded_tables(spark, duck, sf, monkeypatch):
     from curvemesh.plans import relational_queries as r
 
