@@ -37,6 +37,16 @@ def test_mesh_has_one_size_at_every_scale(spark, duck, tmp_path):
         assert same(df.select(*columns).collect()) == same(duck.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall()), name
 
 
+@pytest.mark.parametrize("name", ["block_points", "mask_continents"])
+def test_mesh_points_at_one_size(spark, duck, tmp_path, name):
+    """The points themselves, too, with as many orders as the 0.1 scale has."""
+    spark.range(150_000).selectExpr("id as o_orderkey").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame(duck.execute("select cast(n_nationkey as bigint), cast(n_regionkey as bigint) from nation").fetchall(), "n_nationkey bigint, n_regionkey bigint").write.parquet(f"{tmp_path}/nation.parquet")
+    df = catalog.QUERIES[name](spark, str(tmp_path))
+    columns = sorted(df.columns)
+    assert same(df.select(*columns).collect()) == same(duck.execute(f"select {', '.join(columns)} from ({catalog.ORACLES[name]})").fetchall())
+
+
 @pytest.mark.parametrize("name", ["balance_embeddings", "table1_embeddings"])
 def test_embeddings_beyond_the_square_on_both_sides(spark, tmp_path, name):
     import duckdb
