@@ -439,3 +439,33 @@ def test_perplexities_equal_brute_force(spark, local, vocab):
         held = sorted(want[i] for i in trusted if fold(i) == 0 and rows[i][2] == lang and want[i] is not None)
         cut = held[math.ceil(quality_lm.QUANTILE * len(held)) - 1]
         assert all(abs(r.threshold - cut) < 1e-6 * cut and r.kept == (r.perplexity is not None and r.perplexity <= r.threshold) for r in got.values() if r.lang == lang)
+
+
+def test_perplexities_in_rounds_leave_no_model_tables(spark, tmp_path, monkeypatch):
+    """Texts are scored in rounds against one packed table; the model's own tables go once it is packed, and results are those of one round."""
+    from pathlib import Path
+
+    from curvemesh.llm import common
+
+    rng = random.Random(9)
+    rows = [(None if i % 50 == 7 else i % 240, " ".join(rng.choice(WORDS) for _ in range(rng.randint(0, 30))) if i % 40 else None, "en") for i in range(300)]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    monkeypatch.setattr(common, "scratch_root", lambda _: f"file://{tmp_path}")
+    ask = lambda: sorted((r.doc_id is None, r.doc_id or 0, r.n_words, f"{r.perplexity:.9g}" if r.perplexity else "", r.kept) for r in quality_lm.perplexities(table, table.select("doc_id"), local_bigrams=3, vocab_size=9).collect())
+    found = ask()
+    left = {p.name.split("-", 1)[1] for p in Path(tmp_path).glob("*/*")}
+    assert len(found) == 300 and "scored" in left and not {n for n in left if n in ("frequent", "rare-corrections", "packed")}
+    monkeypatch.setattr(quality_lm, "ROUNDS", 1)
+    assert ask() == found
+
+
+def test_hashes_are_packed_in_fewer_than_eight_bytes():
+    rng = np.random.default_rng(5)
+    keys = np.unique(rng.integers(-(1 << 63), 0, 20_000))
+    values = np.arange(len(keys), dtype=np.float32)
+    packed = list(kneser_ney.pack(keys, values, 16))
+    assert sum(len(k) for _, k, _ in packed) < 7.1 * len(keys)
+    back = {int(k): v for _, ks, vs in packed for k, v in zip(kneser_ney.unpack(ks), np.frombuffer(vs, dtype=np.float32), strict=True)}
+    assert back == dict(zip(keys.tolist(), values, strict=True)) and len({at for at, _, _ in packed}) == 16
+    for few in ([5], [-7], [0, 1 << 62], [-(1 << 63), -1]):
+        assert [x for _, ks, _ in kneser_ney.pack(np.array(few), np.zeros(len(few), dtype=np.float32), 1) for x in kneser_ney.unpack(ks)] == few
