@@ -108,6 +108,26 @@ def test_line_dedup_equals_brute_force(spark, docs, large_group):
     assert line_dedup.removed_lines(docs.filter("false")).count() == 0
 
 
+@pytest.mark.parametrize("similarity", [(4, 5)])
+def test_line_dedup_meets_short_lists_from_the_larger_set(spark, similarity):
+    """Every similar pair is among those found from the larger set alone, later line first, and none with itself, even if its document comes twice."""
+    p, q = similarity
+    rng = random.Random(3)
+    base = [rng.sample(range(60), rng.randint(1, 20)) for _ in range(8)]
+    rows = []
+    for d in range(60):
+        line = list(rng.choice(base))
+        line[: rng.randint(0, 3)] = rng.sample(range(60), rng.randint(0, 4))
+        rows.append((d, " ".join(f"w{i}" for i in line)))
+    rows += [(7, rows[7][1] + " more"), (7, rows[7][1])]
+    sets = line_dedup.split_lines(spark.createDataFrame(rows, "doc_id bigint, text string"), "doc_id", "text").select("d", "l", line_dedup.word_set(F.col("line")).alias("h"))
+    posted = line_dedup.postings(line_dedup.prefixes(sets, line_dedup.rarity_table(sets), similarity))
+    found = {(r.d, r.xd) for r in line_dedup.meet_smaller(posted.repartition(3, "tok"), similarity).collect()}
+    words = [(d, set(text.split())) for d, text in rows]
+    want = {(d, e) for d, s in words for e, o in words if e < d and s and o and q * len(s & o) >= p * len(s | o)}
+    assert want <= found and all(e < d for d, e in found)
+
+
 def test_line_dedup_behind_a_false_leader(spark):
     """A line passes the filters against its group's leader, isn't similar to it, and its similar earlier line has another min-hash."""
     rng = random.Random(9)
